@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from propbounds.llm import exact_dedup, line_dedup, mixing
+from propbounds.llm import exact_dedup, language_id, line_dedup, mixing, sentence_pieces, token_counts
 
 
 def queries() -> dict:
     return {
         "op1_mixing": mixing.op1_mixing,
+        "op2_language_id": language_id.op2_language_id,
+        "op4_token_counts": token_counts.op4_token_counts,
+        "op5_sentence_pieces": sentence_pieces.op5_sentence_pieces,
         "op6_exact_dedup": exact_dedup.op6_exact_dedup,
         "op7_line_dedup": line_dedup.op7_line_dedup,
     }
