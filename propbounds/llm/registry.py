@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from propbounds.llm import exact_dedup, language_id, line_dedup, mixing, sentence_pieces, token_counts
+from propbounds.llm import exact_dedup, html_extraction, language_id, line_dedup, mixing, sentence_pieces, token_counts
 
 
 def queries() -> dict:
@@ -13,6 +13,7 @@ def queries() -> dict:
         "op5_sentence_pieces": sentence_pieces.op5_sentence_pieces,
         "op6_exact_dedup": exact_dedup.op6_exact_dedup,
         "op7_line_dedup": line_dedup.op7_line_dedup,
+        "op8_html_extraction": html_extraction.op8_html_extraction,
     }
 
 
