@@ -3,8 +3,8 @@
 Lines are exploded and normalised, their keys hashed to 128 bits, and the hashes grouped
 with the smallest and the largest document that hold them: a key is shared exactly when
 the two differ, so a hot key costs one partial row per task and no distinct set is kept.
-The lines of shared keys meet their group again in an equi join that adaptive execution
-may split, and the positions to drop go back to their documents.
+The lines of shared keys meet their group again in an equi join salted by document, and the
+positions to drop go back to their documents.
 
 Defined results: a null text is one empty line; an empty table gives an empty result; rows
 with the same ``doc_id`` count as one document and are each cleaned by the union of the
@@ -18,13 +18,17 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from propbounds.llm.texts import BLANKS, ascii_lower, table
+from propbounds.plans.scratch import stored
 
 MIN_KEY_CHARS = 10
-MIN_DOCS = 2
+#: Parts that the lines of one key are dealt into.
+SALTS = 8
 
 
 def line_key(line: Column) -> Column:
-    return ascii_lower(F.btrim(line, F.lit(BLANKS)))
+    key = F.btrim(line, F.lit(BLANKS))
+    # All-ASCII lines take the fast way to the same result.
+    return F.when(F.octet_length(key) == F.char_length(key), F.lower(key)).otherwise(ascii_lower(key))
 
 
 def _lines_of(text: Column) -> Column:
@@ -33,11 +37,11 @@ def _lines_of(text: Column) -> Column:
 
 def dropped_positions(docs: DataFrame, min_chars: int = MIN_KEY_CHARS) -> DataFrame:
     """``(doc_id, _drop ARRAY<INT>)``: the lines whose key an earlier document holds."""
-    key = line_key(F.col("_line"))
-    hashed = (
+    hashed = stored(
         docs.select("doc_id", F.posexplode(_lines_of(F.col("text"))).alias("_pos", "_line"))
-        .where(F.char_length(key) >= min_chars)
-        .select("doc_id", "_pos", F.unhex(F.md5(key)).alias("_h"))
+        .where(F.char_length(F.btrim("_line", F.lit(BLANKS))) >= min_chars)
+        .select("doc_id", "_pos", F.unhex(F.md5(line_key(F.col("_line")))).alias("_h")),
+        "line-keys",
     )
     last = F.max(F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d")))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d")))
@@ -46,9 +50,12 @@ def dropped_positions(docs: DataFrame, min_chars: int = MIN_KEY_CHARS) -> DataFr
         .agg(first.alias("_first"), last.alias("_last"))
         .where(F.col("_first") != F.col("_last"))
         .select("_h", F.col("_first.d").alias("_keeper"))
+        .withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
     )
+    salt = F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int")
     return (
-        hashed.join(shared, "_h")
+        hashed.withColumn("_salt", salt)
+        .join(shared, ["_h", "_salt"])
         .where(~F.col("doc_id").eqNullSafe(F.col("_keeper")))
         .groupBy("doc_id")
         .agg(F.sort_array(F.collect_set("_pos")).alias("_drop"))
