@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from propbounds.llm import exact_dedup, html_extraction, language_id, line_dedup, mixing, sentence_pieces, token_counts
+from propbounds.llm import embedding_dedup, exact_dedup, html_extraction, language_id, line_dedup, mixing, sentence_pieces, token_counts
 
 
 def queries() -> dict:
@@ -14,6 +14,7 @@ def queries() -> dict:
         "op6_exact_dedup": exact_dedup.op6_exact_dedup,
         "op7_line_dedup": line_dedup.op7_line_dedup,
         "op8_html_extraction": html_extraction.op8_html_extraction,
+        "op9_embedding_dedup": embedding_dedup.op9_embedding_dedup,
     }
 
 
