@@ -5,7 +5,8 @@ import pytest
 from pyspark.sql import SparkSession
 
 sys.path.insert(0, os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-os.environ["PYTHONPATH"] = os.path.dirname(os.path.dirname(os.path.abspath(__file__))) + ":" + os.environ.get("PYTHONPATH", "")
+
+from propbounds.plans.shipping import make_importable  # noqa: E402
 
 
 @pytest.fixture(scope="session")
@@ -20,5 +21,6 @@ def spark():
         .getOrCreate()
     )
     session.sparkContext.setLogLevel("ERROR")
+    make_importable(session)
     yield session
     session.stop()
