@@ -1,6 +1,10 @@
 """Token counts of whole texts, however long, with a public byte-level BPE.
 
-Texts up to ``CHUNK_CHARS`` are encoded as they are. A huge text is encoded in overlapping
+Texts up to ``CHUNK_CHARS`` are encoded whole. The splitter of the model puts white space
+only at the start of a word or in a word of its own, so a blank after other text is always a
+boundary and what lies between two such boundaries is encoded alike wherever it stands: the
+library encodes each distinct unit once and a text's count is the sum over its units. (A
+text with other white space than blanks and line feeds is encoded in one piece.) A huge text is encoded in overlapping
 chunks with offsets. The splitter of a byte-level BPE looks only ahead, so two encodings
 that both begin a word at the same place agree on everything that follows; a place near the
 end of the left chunk does not count, because the cut may have changed the last words. The
@@ -15,6 +19,7 @@ tokens are ordinary text; nothing is truncated or padded.
 from __future__ import annotations
 
 import os
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,6 +36,12 @@ OVERLAP_CHARS = 512
 GUARD_CHARS = 16
 LIMIT = 1024
 BATCH_CHARS = 4_000_000
+#: Units remembered by a worker; beyond that it starts afresh.
+MEMO_UNITS = 800_000
+
+#: A word with the blanks before it, for texts whose only white space is blanks and line feeds.
+_UNITS = re.compile(r"[ \n]*[^ \n]+|[ \n]+")
+_OTHER_BLANKS = re.compile(r"[^\S \n]")
 
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
@@ -90,36 +101,71 @@ def encode_huge(
     return np.concatenate([*out, ids]).tolist()
 
 
-def count_tokens(tokenizer, texts: list[str]) -> list[int]:
-    counts = [0] * len(texts)
-    todo: list[int] = []
-    held = 0
-
-    def flush():
-        for i, e in zip(todo, tokenizer.encode_batch_fast([texts[i] for i in todo], add_special_tokens=False), strict=True):
-            counts[i] = len(e)
-        todo.clear()
-
-    for i, text in enumerate(texts):
-        if len(text) > CHUNK_CHARS:
-            counts[i] = len(encode_huge(tokenizer, text))
-        elif text:
-            todo.append(i)
-            held += len(text)
-            if held > BATCH_CHARS:
-                flush()
-                held = 0
-    flush()
-    return counts
+class Counter:
+    """Counts for many texts; remembers the counts of units between stable boundaries."""
+
+    def __init__(self, tokenizer):
+        self.tokenizer = tokenizer
+        self.memo: dict[str, int] = {}
+
+    def _encode(self, texts: list[str]) -> list[int]:
+        return [len(e) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def __call__(self, texts: list[str]) -> list[int]:
+        counts = [0] * len(texts)
+        whole: list[int] = []
+        units: dict[int, list[str]] = {}
+        held = 0
+        for i, text in enumerate(texts):
+            if len(text) > CHUNK_CHARS:
+                counts[i] = len(encode_huge(self.tokenizer, text))
+            elif _OTHER_BLANKS.search(text):
+                whole.append(i)
+            elif text:
+                units[i] = _UNITS.findall(text)
+                held += len(text)
+                if held > BATCH_CHARS:
+                    self._settle(units, counts)
+                    held = 0
+        self._settle(units, counts)
+        for k in range(0, len(whole), 64):
+            for i, n in zip(whole[k : k + 64], self._encode([texts[i] for i in whole[k : k + 64]]), strict=True):
+                counts[i] = n
+        return counts
+
+    def _settle(self, units: dict[int, list[str]], counts: list[int]) -> None:
+        new = list(set().union(*units.values()) - self.memo.keys()) if units else []
+        if len(self.memo) + len(new) > MEMO_UNITS:
+            self.memo.clear()
+            new = list(set().union(*units.values()))
+        for k in range(0, len(new), 20_000):
+            part = new[k : k + 20_000]
+            self.memo.update(zip(part, self._encode(part), strict=True))
+        known = self.memo.__getitem__
+        for i, parts in units.items():
+            counts[i] = sum(map(known, parts))
+        units.clear()
+
+
+_COUNTERS: dict[str, Counter] = {}
+
+
+def counter(model: str = MODEL) -> Counter:
+    """One counter a worker, so that its memory of units outlives a task."""
+    if model not in _COUNTERS:
+        tokenizer = load_tokenizer(model)
+        tokenizer.encode_special_tokens = True
+        _COUNTERS[model] = Counter(tokenizer)
+    return _COUNTERS[model]
 
 
 def token_counts(docs: DataFrame, model: str = MODEL, limit: int = LIMIT) -> DataFrame:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        tokenizer = load_tokenizer(model)
-        tokenizer.encode_special_tokens = True
+        from propbounds.llm.token_counts import counter
+
+        count = counter(model)
         for pdf in batches:
-            texts = [t if isinstance(t, str) else "" for t in pdf["text"]]
-            n = np.asarray(count_tokens(tokenizer, texts), np.int64)
+            n = np.asarray(count([t if isinstance(t, str) else "" for t in pdf["text"]]), np.int64)
             yield pd.DataFrame(
                 {"doc_id": pdf["doc_id"], "n_bytes": pdf["n_bytes"], "n_tokens": n, "over_limit": n > limit}
             )
