@@ -305,10 +305,11 @@ class PrefixTree:
                 size = self.sizes[other]
                 if overlap * (100 + percent) >= percent * (n + size):
                     union(name, other)
-            for child in node[1].values():
-                stack.append((child, i, overlap))
             ahead = node[1].get(path[i]) if i < n else None
-            if ahead is not None:
+            for child in node[1].values():
+                if child is not ahead:
+                    stack.append((child, i, overlap))
+            if ahead is not None:  # on top, so that a copy is met first and its component is left out afterwards
                 stack.append((ahead, i, overlap))
 
 
