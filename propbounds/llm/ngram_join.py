@@ -50,6 +50,8 @@ SAMPLED = 0.3
 SHARD_KEYS = 1_000_000
 MIN_SHARDS = 64
 BLOCK_SHINGLES = 2_000_000
+#: Up to so many ids of open documents are broadcast to the scan of their texts; more are joined by shuffle.
+BROADCAST_IDS = 2_000_000
 
 CHUNK_SCHEMA = "chunk long, docs binary, valid binary, n binary, digests binary, lens binary, tokens binary"
 STATE_SCHEMA = "doc_id long, n_shingles long, digest binary, open boolean"
@@ -186,7 +188,10 @@ def _shards_for(docs: DataFrame) -> int:
 
 def _open_sets(docs: DataFrame, reps: DataFrame, words: int, percent: int) -> DataFrame:
     """Step 2: ``(rep, n, keys, tokens)`` with the rarest-first keys of each set still open."""
-    wanted = docs.select(F.col("doc_id").cast("long"), "text").join(reps.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
+    ids = reps.select(F.col("rep").alias("doc_id"))
+    if ids.count() <= BROADCAST_IDS:
+        ids = F.broadcast(ids)
+    wanted = docs.select(F.col("doc_id").cast("long"), "text").join(ids, "doc_id", "left_semi")
     whole = _whole_chunks(wanted, words)
     shards = _shards_for(wanted) * 4
     counts = stored(_counts(whole, shards), "shared")
