@@ -199,18 +199,17 @@ def labelled_counts(pages: DataFrame) -> dict[tuple[str, bool], int]:
     n = marked.count()
     if not n:
         return {}
-    sample = (
+    near = (
         marked.withColumn("_h", F.xxhash64(F.lit(SEED), F.col("page_id")))
         .where(F.pmod("_h", F.lit(1_000_000)) < F.lit(4e6 * SAMPLE_PAGES / n))
         .where(
             (F.regexp_count(F.lower("html"), F.lit("<article")) == 1)
             & (F.regexp_count(F.lower("html"), F.lit("</article")) == 1)
         )
-        .select("page_id", "html", "_h")
-        .orderBy("_h", "page_id")
-        .limit(SAMPLE_PAGES)
-        .select("html")
     )
+    # Only hashes are ranked; the pages themselves stay where they are read.
+    last = near.select("_h").orderBy("_h").limit(SAMPLE_PAGES).agg(F.max("_h")).first()[0]
+    sample = near.where(F.col("_h") <= F.lit(last)).select("html")
     found = (
         sample.mapInPandas(run, "feature string, inside boolean, n long")
         .groupBy("feature", "inside")
