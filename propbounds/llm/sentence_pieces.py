@@ -24,6 +24,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,8 +36,8 @@ from propbounds.llm.texts import table
 
 MODEL = "piece_bpe_32k.model"
 MARK = "▁"
-#: Words remembered by a worker; beyond that it starts afresh.
-MEMO_WORDS = 300_000
+#: Words in each of the two generations that a worker remembers; a word in use moves to the younger.
+MEMO_WORDS = 700_000
 
 SCHEMA = "doc_id long, n_pieces long, ids_sha256 string, decoded_sha256 string, round_trip boolean"
 _UNITS = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
@@ -57,6 +58,17 @@ class PieceModel:
             self.text_of[i] = bytes([value])
         self.starts = {p[:n] for p in pieces for n in range(1, len(p) + 1)}
         self._pairs: dict[tuple[str, str], bool] = {}
+        self._stable: dict[int, bool] = {}
+        self.names = [""] * size
+        for piece, i in pieces.items():
+            self.names[i] = piece
+        #: Letters to (id or -1, deeper letters): the vocabulary as a tree.
+        self.tree: dict = {}
+        for piece, i in pieces.items():
+            node = self.tree
+            for c in piece[:-1]:
+                node = node.setdefault(c, [-1, {}])[1]
+            node.setdefault(piece[-1], [-1, {}])[0] = i
 
     @classmethod
     def load(cls, name: str = MODEL) -> PieceModel:
@@ -93,7 +105,7 @@ class PieceModel:
     def admissible(self, left: str, right: str) -> bool:
         found = self._pairs.get((left, right))
         if found is None:
-            if len(self._pairs) > 1_000_000:
+            if len(self._pairs) > 500_000:
                 self._pairs.clear()
             found = self.merged(left + right) == ([left, right] if left else [right])
             self._pairs[left, right] = found
@@ -177,15 +189,65 @@ class StreamingViterbi:
         return [self.text[a:b] for a, b in zip(path, path[1:], strict=False)]
 
 
+def short_word(model: PieceModel, word: str) -> list[int] | None:
+    """Ids of a word that fits into one window, by the same lattice held in flat lists.
+
+    None where a character is not in the vocabulary or the model weighs its arcs.
+    """
+    n = len(word)
+    last = [-1] * (n + 1)
+    back = [-1] * (n + 1)
+    stable, names, size = model._stable, model.names, len(model.names)
+    tree = model.tree
+    for i in range(n):
+        left = last[i]
+        if i and left < 0:
+            continue
+        node = tree
+        for j in range(i, n):
+            step = node.get(word[j])
+            if step is None:
+                break
+            right, node = step
+            if right >= 0 and last[j + 1] < 0:
+                pair = (left + 1) * size + right
+                ok = stable.get(pair)
+                if ok is None:
+                    ok = stable[pair] = model.admissible(names[left] if left >= 0 else "", names[right])
+                if ok:
+                    last[j + 1], back[j + 1] = right, i
+    if last[n] < 0:
+        return None
+    ids = []
+    while n:
+        ids.append(last[n])
+        n = back[n]
+    return ids[::-1]
+
+
 class Encoder:
     def __init__(self, model: PieceModel):
         self.m = model
         self.memo: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
 
     def _word(self, word: str) -> bytes:
+        packed = self.older.get(word)
+        if packed is None:
+            packed = self._fresh(word)
+        if len(word) <= 64:
+            if len(self.memo) >= MEMO_WORDS:
+                # The same dictionary object is looked at by a running loop.
+                self.older = dict(self.memo)
+                self.memo.clear()
+            self.memo[word] = packed
+        return packed
+
+    def _fresh(self, word: str) -> bytes:
+        known = short_word(self.m, word) if len(word) <= 2 * self.m.longest and not self.m.unigram else None
+        ids: list[int] = known or []
         viterbi = StreamingViterbi(self.m)
-        ids: list[int] = []
-        for piece in viterbi.push(word) + viterbi.finish():
+        for piece in [] if known else viterbi.push(word) + viterbi.finish():
             i = self.m.ids.get(piece)
             if i is not None:
                 ids.append(i)
@@ -193,12 +255,7 @@ class Encoder:
                 ids += [self.m.byte_ids[b] for b in piece.encode()]
             else:
                 ids.append(self.m.unknown)
-        packed = np.asarray(ids, "<i4").tobytes()
-        if len(word) <= 64:
-            if len(self.memo) >= MEMO_WORDS:
-                self.memo.clear()
-            self.memo[word] = packed
-        return packed
+        return struct.pack(f"<{len(ids)}i", *ids)
 
     def encode(self, text: str) -> np.ndarray:
         if not text:
