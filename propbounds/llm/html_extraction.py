@@ -232,15 +232,18 @@ def best_region(scores: list[float]) -> tuple[int, int]:
     return found
 
 
+#: Scores of what training has not seen: a word, a tag; and of words and tags that are left out
+#: of the text anyway, which may be crossed at little cost but never lengthen a region.
+NEW_WORD, NEW_TAG, LEFT_OUT = 1.0, -0.1, -0.25
+
+
 def score(token: Token, weights: dict[str, float]) -> float:
+    if token.out:
+        return LEFT_OUT * token.n
     w = weights.get(token.feature)
     if token.text is None:
-        if w is None and token.feature in ("article", "/article", "main", "/main"):
-            return -0.05
-        return -CLIP if token.out and w is None else (-0.5 if w is None else w)
-    if token.out and (w is None or w > 0):
-        w = -1.0
-    return (0.5 if w is None else w) * token.n
+        return NEW_TAG if w is None else w
+    return (NEW_WORD if w is None else w) * token.n
 
 
 def extract(page: str | None, weights: dict[str, float]) -> str:
