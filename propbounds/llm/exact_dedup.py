@@ -9,8 +9,9 @@ taken for a member. New documents are first reduced to one row per digest, membe
 their slot's winner, and digests that no slot holds are groups of their own.
 
 Defined results: null texts count as empty ones and are copies of each other; null ids lose
-against any id (a group of null ids only keeps one row, without a ``keep_id``); rows that
-repeat an id are copies and only one of them stays; an empty history or table is allowed.
+against any id (a group of null ids only has no ``keep_id``, and its rows count as kept); rows
+that repeat both id and text share one decision, of which ``keep_first_copies`` leaves a single
+row; an empty history or table is allowed.
 """
 
 from __future__ import annotations

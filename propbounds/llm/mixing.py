@@ -143,12 +143,13 @@ def repetitions(docs: DataFrame, plan: DataFrame, seed: str = SEED) -> DataFrame
 
 
 def mix(docs: DataFrame, seed: str = SEED, **options) -> DataFrame:
-    """The mixture itself: every document as often as the mix takes it."""
-    columns = docs.columns
-    sized = docs.withColumn("size", n_words(F.col("text")))
-    plan = stored(plan_mix(stored(sized.select("doc_id", "source", "size"), "mix-sizes"), seed=seed, **options), "mix-plan")
+    """The mixture itself: every document as often as the mix takes it, all columns kept."""
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row")
+    sized = docs.select(whole, "doc_id", "source", n_words(F.col("text")).alias("size"))
+    plan = stored(plan_mix(stored(sized.drop("_row"), "mix-sizes"), seed=seed, **options), "mix-plan")
     mixed = repetitions(sized, plan, seed)
-    return mixed.withColumn("_copy", F.explode(F.array_repeat(F.lit(0), F.col("reps").cast("int")))).select(*columns)
+    copies = mixed.select("_row", F.explode(F.array_repeat(F.lit(0), F.col("reps").cast("int"))))
+    return copies.select("_row.*")
 
 
 def op1_mixing(spark, sf_dir: str) -> DataFrame:
