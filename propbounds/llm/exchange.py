@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 #: Texts are gathered into a chunk until it has so many characters.
 CHUNK_CHARS = 8_000_000
 ASK_SCHEMA = "shard int, chunk long, keys binary, counts binary"
-TOTAL_SCHEMA = "chunk long, shard int, totals binary, n long, total long, ones long, twos long"
+TOTAL_SCHEMA = "chunk long, shard int, totals binary, n long, total long, ones long, twos long, powers array<double>"
 
 
 def pack(a: np.ndarray) -> bytes:
@@ -111,8 +111,12 @@ def shard_cuts(keys: np.ndarray, shards: int) -> np.ndarray:
     return np.concatenate([[0], np.searchsorted(keys, bounds), [len(keys)]]).astype(np.int64)
 
 
-def answer(requests: DataFrame) -> DataFrame:
-    """Totals for every request, and for each shard (chunk -1) how many keys there are."""
+def answer(requests: DataFrame, exponents: tuple[float, ...] = ()) -> DataFrame:
+    """Totals for every request, and for each shard (chunk -1) statistics of its keys.
+
+    They are the number of keys, their total, how many occur once and twice, and the sums of
+    the totals' powers with the given exponents.
+    """
 
     def total(pdf: pd.DataFrame) -> pd.DataFrame:
         shard = int(pdf["shard"].iloc[0])
@@ -121,12 +125,13 @@ def answer(requests: DataFrame) -> DataFrame:
         distinct, at = np.unique(np.concatenate(keys), return_inverse=True)
         sums = np.bincount(at, weights=counts, minlength=len(distinct)).astype(np.int64)
         known = sums[sums > 0]
-        rows = [(-1, shard, b"", len(known), int(known.sum()), int((known == 1).sum()), int((known == 2).sum()))]
+        powers = [float((known.astype(np.float64) ** e).sum()) for e in exponents]
+        rows = [(-1, shard, b"", len(known), int(known.sum()), int((known == 1).sum()), int((known == 2).sum()), powers)]
         start = 0
         for chunk, k in zip(pdf["chunk"], keys, strict=True):
-            rows.append((chunk, shard, pack(sums[at[start : start + len(k)]].astype(np.uint64)), 0, 0, 0, 0))
+            rows.append((chunk, shard, pack(sums[at[start : start + len(k)]].astype(np.uint64)), 0, 0, 0, 0, None))
             start += len(k)
-        return pd.DataFrame(rows, columns=["chunk", "shard", "totals", "n", "total", "ones", "twos"])
+        return pd.DataFrame(rows, columns=["chunk", "shard", "totals", "n", "total", "ones", "twos", "powers"])
 
     return requests.groupBy("shard").applyInPandas(total, TOTAL_SCHEMA)
 

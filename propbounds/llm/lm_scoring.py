@@ -8,13 +8,14 @@ one, else the failure arc and the root's arc; log probabilities add up on the wa
 
 Weights interpolate. The root spreads an absolute discount over known and unknown words. In
 a context seen ``n`` times the failure arc has the mass ``b(n) = D n**(D - 1) / gamma(1 + D)``, the
-rate at which a Poisson-Dirichlet process of discount ``D`` meets something new, with ``D`` estimated
-from the numbers of pairs seen once and twice; an arc has ``(1 - b) c / n + b p(word)``. In
-every state the probabilities of all known words, the end and the one unknown word sum to one.
+rate at which a Poisson-Dirichlet process of discount ``D`` meets something new; an arc has
+``(1 - b) c / n + b p(word)``. ``D`` is the value at which such processes, one for each word as often
+as it occurs, would have met as many different pairs as the corpus holds. In every state the
+probabilities of all known words, the end and the one unknown word sum to one.
 
 The model is never gathered in one place. Each chunk of documents asks for the counts of its
 own words and pairs (``exchange``), builds the part of the automaton that it can reach, and
-walks all its texts through it. Only the four totals of words and of pairs reach the driver.
+walks all its texts through it. Only a few totals of words and of pairs reach the driver.
 
 Defined results: a null text is an empty one, whose only token is its end; with no training
 document every token is unknown; null ids count as the empty id for the held-out rule.
@@ -42,6 +43,9 @@ MIN_SHARDS = 64
 #: Shards of pairs are numbered from here on.
 PAIRS = 1 << 20
 
+#: Discounts of pairs that are tried; between two of them the fit is linear.
+EXPONENTS = tuple(round(0.5 + 0.02 * k, 2) for k in range(25))
+
 CHUNK_SCHEMA = "chunk long, docs binary, valid binary, train binary, lens binary, ids binary, hashes binary"
 SCORE_SCHEMA = (
     "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
@@ -53,6 +57,12 @@ def discount(ones: int, twos: int) -> float:
     return min(0.98, max(0.02, ones / (ones + 2 * twos))) if ones else 0.5
 
 
+def pair_discount(pairs: int, powers: list[float]) -> float:
+    """The discount at which ``sum n**D / gamma(1 + D)`` over all words equals the number of pairs."""
+    met = [x / gamma(1.0 + d) for x, d in zip(powers, EXPONENTS, strict=True)]
+    return float(np.interp(pairs, met, EXPONENTS))
+
+
 class BackoffAutomaton:
     """States are words (by local number) and the start; arcs are local pairs.
 
@@ -62,7 +72,7 @@ class BackoffAutomaton:
 
     def __init__(self, count, start_count, pair_state, pair_word, pair_count, totals):
         self.n, self.v = max(totals["n"], 0), totals["v"]
-        d1, d2 = discount(totals["ones"], totals["twos"]), discount(totals["pair_ones"], totals["pair_twos"])
+        d1, d2 = discount(totals["ones"], totals["twos"]), pair_discount(totals["pairs"], totals["powers"])
         count = np.asarray(count, np.float64)
         if self.n:
             held = d1 * self.v / self.n / (self.v + 1)
@@ -180,25 +190,22 @@ def _answers(chunks: DataFrame, size: int) -> DataFrame:
                 yield pd.DataFrame(rows, columns=["shard", "chunk", "keys", "counts"])
 
     asked = chunks.select("chunk", "train", "lens", "ids", "hashes").mapInPandas(ask, X.ASK_SCHEMA)
-    return stored(X.answer(asked), "lm-counts")
-
-
-def _totals(answers: DataFrame) -> dict[str, int]:
-    row = (
-        answers.where("chunk = -1")
-        .select("shard", "n", "total", "ones", "twos")
-        .agg(
-            *[
-                F.coalesce(F.sum(F.when((F.col("shard") >= PAIRS) == pairs, F.col(c))), F.lit(0)).alias(name)
-                for name, c, pairs in (
-                    ("n", "total", False), ("v", "n", False), ("ones", "ones", False), ("twos", "twos", False),
-                    ("pair_ones", "ones", True), ("pair_twos", "twos", True),
-                )
-            ]
-        )
-        .first()
-    )
-    return row.asDict()
+    return stored(X.answer(asked, EXPONENTS), "lm-counts")
+
+
+def _totals(answers: DataFrame) -> dict:
+    """Tokens ``n``, distinct words ``v``, words seen once and twice, distinct pairs, sums of powers."""
+    words, pairs = F.col("shard") < PAIRS, F.col("shard") >= PAIRS
+    total = lambda c, which: F.coalesce(F.sum(F.when(which, c)), F.lit(0))
+    row = answers.where("chunk = -1").agg(
+        total(F.col("total"), words).alias("n"),
+        total(F.col("n"), words).alias("v"),
+        total(F.col("ones"), words).alias("ones"),
+        total(F.col("twos"), words).alias("twos"),
+        total(F.col("n"), pairs).alias("pairs"),
+        F.array(*[total(F.get("powers", k), words) for k in range(len(EXPONENTS))]).alias("powers"),
+    )
+    return row.first().asDict()
 
 
 def score_documents(docs: DataFrame, modulus: int = 7, held_out: int = 2) -> DataFrame:
