@@ -17,6 +17,7 @@ from propbounds.operators.equality import axioms, cliques
 from propbounds.operators.kb import KnowledgeBase
 from propbounds.operators.normalise import as_set, normalise
 from propbounds.operators.outliers import Boxplot, summarise
+from propbounds.plans.scratch import stored
 
 BOUNDS = ["type", "properties", "lower", "upper", "status", "rule", "support", "inliers", "outliers_below", "outliers_above", "lo", "hi"]
 
@@ -62,24 +63,37 @@ def _is_open(policy: str | tuple[str, int]) -> Column:
     return F.col("support") < least
 
 
-def prepared(kb: KnowledgeBase, assumption: str = "una2", method: str = "auto") -> tuple[KnowledgeBase, DataFrame | None]:
-    """The base to count on, and its cliques if there are axioms."""
+def prepared(
+    kb: KnowledgeBase, assumption: str = "una2", method: str = "auto", hub_salts: int = 1
+) -> tuple[KnowledgeBase, DataFrame | None]:
+    """The base to count on, and its cliques if there are axioms.
+
+    Axioms and cliques are small next to the triples and are used several times over, so each
+    is written once. ``hub_salts`` deals the triples of one subject over so many tasks.
+    """
     if assumption == "una":
-        return kb.with_triples(as_set(kb.triples.where(~F.col("p").isin(*kb.equality)))), None
+        return kb.with_triples(as_set(kb.triples.where(~F.col("p").isin(*kb.equality)), hub_salts)), None
     if assumption != "una2":
         raise ValueError(f"unknown assumption {assumption!r}")
-    pairs = axioms(kb)
-    groups = cliques(pairs, method) if pairs.limit(1).count() else None
-    # Without axioms both joins fall away.
-    return normalise(kb, groups, method=method) if groups is not None else prepared(kb, "una")[0], groups
+    pairs = stored(axioms(kb), "axioms") if _may_state(kb) else None
+    if pairs is None or not pairs.limit(1).count():
+        return prepared(kb, "una", hub_salts=hub_salts)[0], None  # both joins fall away
+    groups = stored(cliques(pairs, method), "cliques")
+    return normalise(kb, groups, method=method, hub_salts=hub_salts), groups
+
+
+def _may_state(kb: KnowledgeBase) -> bool:
+    """False if the plan itself shows that no triple can carry an equality predicate."""
+    plan = kb.triples.where(F.col("p").isin(*kb.equality))._jdf.queryExecution().optimizedPlan()
+    return "LocalRelation <empty>" not in plan.toString().splitlines()[0]
 
 
 def mined_histogram(
     kb: KnowledgeBase, context: str | Sequence[str] | None = (), *, assumption="una2", typing="clique", domain="typed",
-    zero_fill=False, structural=False, method="auto",
+    zero_fill=False, structural=False, method="auto", hub_salts=1,
 ) -> tuple[DataFrame, DataFrame]:
     """``(COUNTS, HISTO)`` of a base."""
-    g, groups = prepared(kb, assumption, method)
+    g, groups = prepared(kb, assumption, method, hub_salts)
     counts = cardinality.count_values(g, context, typing, domain, structural, raw=kb, groups=groups)
     histo = cardinality.histogram(counts)
     if zero_fill and context is not None:
@@ -89,11 +103,12 @@ def mined_histogram(
 
 def mine(
     kb: KnowledgeBase, context: str | Sequence[str] | None = (), *, assumption="una2", typing="clique", domain="typed",
-    zero_fill=False, outliers=Boxplot(), open_upper="never", structural=False, method="auto",  # noqa: B008
+    zero_fill=False, outliers=Boxplot(), open_upper="never", structural=False, method="auto", hub_salts=1,  # noqa: B008
 ) -> DataFrame:
     """Bounds of every property: of one type, several, all (the default), or unqualified (None)."""
     counts, histo = mined_histogram(
-        kb, context, assumption=assumption, typing=typing, domain=domain, zero_fill=zero_fill, structural=structural, method=method
+        kb, context, assumption=assumption, typing=typing, domain=domain, zero_fill=zero_fill, structural=structural, method=method,
+        hub_salts=hub_salts,
     )
     return bounds_from(histo, summarise(histo, outliers, counts), outliers.name, open_upper)
 

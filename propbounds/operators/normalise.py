@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from propbounds.operators.equality import axioms, cliques
 from propbounds.operators.kb import KnowledgeBase
+from propbounds.plans.scratch import stored
 from propbounds.sources.mapping import COLUMNS
 
 #: Members of cliques that are broadcast to the triples; more are joined by shuffle.
@@ -44,8 +45,15 @@ def rewrite(triples: DataFrame, groups: DataFrame, sides=("s", "o"), limit: int
     return out.select(*triples.columns)
 
 
-def as_set(triples: DataFrame) -> DataFrame:
-    """Distinct triples, clustered by subject so that counting by subject needs no new exchange."""
+def as_set(triples: DataFrame, hub_salts: int = 1) -> DataFrame:
+    """Distinct triples, clustered by subject so that counting by subject needs no new exchange.
+
+    Where single subjects hold a large share of all triples, ``hub_salts`` deals each subject
+    over several tasks by its objects; counting then adds up partial counts.
+    """
+    if hub_salts > 1:
+        salt = F.pmod(F.xxhash64("p", "o"), F.lit(hub_salts))
+        return triples.withColumn("_salt", salt).repartition("s", "_salt").dropDuplicates([*COLUMNS, "_salt"]).drop("_salt")
     return triples.repartition("s").dropDuplicates(COLUMNS)
 
 
@@ -57,16 +65,17 @@ def normalise(
     method: str = "auto",
     materialise: str | None = None,
     predicates: bool = False,
+    hub_salts: int = 1,
 ) -> KnowledgeBase:
     """The knowledge base after reduction on equality; without axioms, its set of triples."""
     stated = F.col("p").isin(*kb.equality)
     facts = kb.triples.where(~stated) if drop_axioms else kb.triples
     if groups is None:
-        pairs = axioms(kb)
-        groups = cliques(pairs, method) if pairs.limit(1).count() else None
+        pairs = stored(axioms(kb), "axioms")
+        groups = stored(cliques(pairs, method), "cliques") if pairs.limit(1).count() else None
     if groups is not None:
         facts = rewrite(facts, groups, sides, predicates=predicates)
-    facts = as_set(facts)
+    facts = as_set(facts, hub_salts)
     if materialise is not None:
         facts.write.mode("errorifexists").partitionBy("p").parquet(materialise)
         facts = facts.sparkSession.read.parquet(materialise).select(*COLUMNS)

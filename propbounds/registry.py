@@ -233,6 +233,24 @@ add(
         for r in ("boxplot", "esd", "hampel")
     ),
 )
+add(
+    "cube_rules_order",
+    lambda s, d: flat(
+        B.compare_rules(
+            cardinality.histogram(_counts("order", "Order")(s, d)), [outliers.RULES[r] for r in ("boxplot", "esd", "hampel")]
+        )
+    )
+    .cube("p", "rule")
+    .agg(F.sum(F.col("outliers_below") + F.col("outliers_above")).alias("dropped"), F.max("upper").alias("upper")),
+    "SELECT p, rule, CAST(sum(outliers_below + outliers_above) AS BIGINT) AS dropped, max(upper) AS upper FROM ("
+    + " UNION ALL ".join(f"SELECT * FROM ({oracle.mine('order', 'Order', r)})" for r in ("boxplot", "esd", "hampel"))
+    + ") GROUP BY CUBE (p, rule)",
+)
+add(
+    "mine_salted_nation",
+    lambda s, d: flat(B.mine(load_kb(s, d, "nation"), "Nation", hub_salts=8)),
+    oracle.mine("nation", "Nation"),
+)
 add(
     "outlier_sketch_order",
     lambda s, d: flat(B.mine(load_kb(s, d, "order"), "Order", outliers=outliers.Boxplot(approx=10_000))),
@@ -661,6 +679,7 @@ add(
 for _name in ("tumbling", "sliding", "session", "dedup"):
     add(f"stream_{_name}_user", getattr(streams, f"{_name}_user"), getattr(streams, f"{_name.upper()}_SQL"))
 add("stream_bounds_user", streams.running_bounds_user, streams.BOUNDS_SQL)
+add("stream_late_axioms_user", streams.late_axioms_user, streams.LATE_SQL)
 add("stream_alerts_user", streams.alerts_user, streams.ALERTS_SQL)
 
 # --- experiment workloads --------------------------------------------------------------------------------

@@ -17,7 +17,8 @@ from pyspark.sql.streaming.stateful_processor import StatefulProcessor, Stateful
 
 from propbounds.operators import outliers
 from propbounds.operators.bounds import bounds_from
-from propbounds.plans.scratch import checkpoint_dir
+from propbounds.operators.equality import cliques, synth_axioms
+from propbounds.plans.scratch import checkpoint_dir, stored
 
 _SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -210,3 +211,39 @@ ALERTS_SQL = f"""
 SELECT concat('user/', user_id) AS entity, CAST({ALERT_ABOVE} AS BIGINT) AS "limit" FROM events WHERE event_type = 'purchase'
 GROUP BY user_id HAVING count(*) > {ALERT_ABOVE}
 """
+
+
+def late_axioms_user(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Equality that arrives after the facts: values are kept as sets by raw name and merged at the end.
+
+    Merging changes counts that were right before, so counts are never kept, only sets; cliques are
+    built anew from all axioms known by then.
+    """
+    out, state = _paths(spark, "late")
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.select("entity", "p", "o").distinct().write.mode("overwrite").parquet(f"{out}/batch={number}")
+
+    query = (
+        event_stream(spark, sf_dir).writeStream.foreachBatch(keep).option("checkpointLocation", state).trigger(availableNow=True).start()
+    )
+    query.awaitTermination()
+    sets = spark.read.schema("entity string, p string, o string, batch int").parquet(out).select("entity", "p", "o").distinct()
+    users = sets.select(F.substring_index("entity", "/", -1).cast("long").alias("k")).distinct()
+    late = stored(synth_axioms(users, "k", "user/", "pair"), "late-axioms")
+    groups = stored(cliques(late), "late-cliques")
+    merged = sets.join(F.broadcast(groups), sets["entity"] == groups["member"], "left").select(
+        F.coalesce("rep", "entity").alias("entity"), "p", "o"
+    )
+    return merged.distinct().groupBy("entity", "p").agg(F.count(F.lit(1)).alias("v"))
+
+
+LATE_SQL = """
+WITH k AS (SELECT DISTINCT user_id AS k FROM events),
+ax AS (SELECT k AS a, k + 1 AS b FROM k WHERE k % 2 = 0 AND CAST('0x' || substr(md5(concat('0:', k // 2)), 1, 2) AS INT) % 3 = 0),
+m AS (SELECT concat('user/', a) AS x, concat('user/', b) AS y FROM ax),
+r AS (SELECT x AS member, least(x, y) AS rep FROM m UNION SELECT y, least(x, y) FROM m),
+s AS (SELECT DISTINCT coalesce(rep, concat('user/', user_id)) AS entity, event_type AS o FROM events
+      LEFT JOIN r ON member = concat('user/', user_id))
+SELECT entity, 'eventType' AS p, count(*) AS v FROM s GROUP BY entity
+"""
