@@ -92,13 +92,17 @@ def mined_histogram(
     kb: KnowledgeBase, context: str | Sequence[str] | None = (), *, assumption="una2", typing="clique", domain="typed",
     zero_fill=False, structural=False, method="auto", hub_salts=1,
 ) -> tuple[DataFrame, DataFrame]:
-    """``(COUNTS, HISTO)`` of a base."""
+    """``(COUNTS, HISTO)`` of a base.
+
+    The histogram is written once: statistics pass over it three times, and it has a few rows a
+    property, whereas computing it reads every triple.
+    """
     g, groups = prepared(kb, assumption, method, hub_salts)
     counts = cardinality.count_values(g, context, typing, domain, structural, raw=kb, groups=groups)
     histo = cardinality.histogram(counts)
     if zero_fill and context is not None:
         histo = cardinality.zero_histogram(histo, cardinality.typed_entities(g, context))
-    return counts, histo
+    return counts, stored(histo, "histogram")
 
 
 def mine(
