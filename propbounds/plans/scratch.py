@@ -7,11 +7,16 @@ one machine) is a folder of our own used.
 
 from __future__ import annotations
 
+import atexit
+import os
+import shutil
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-LOCAL_FALLBACK = "/tmp/checkpoints/propbounds"
+#: Only where no shared folder is named: a folder of this process, gone when it ends.
+LOCAL_FALLBACK = f"/tmp/checkpoints/propbounds-{os.getpid()}"
+_WRITTEN: list[str] = []
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
@@ -19,6 +24,7 @@ def checkpoint_dir(spark: SparkSession) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
         named = LOCAL_FALLBACK
+        atexit.register(shutil.rmtree, LOCAL_FALLBACK, ignore_errors=True)
     if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(named)
     return named
@@ -28,10 +34,17 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` once as Parquet in the shared folder and read it back."""
     spark = df.sparkSession
     path = f"{checkpoint_dir(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    _WRITTEN.append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def drop_scratch(spark: SparkSession) -> None:
+    """Remove every table that this process has written; results that still need one are lost."""
+    while _WRITTEN:
+        remove(spark, _WRITTEN.pop())
+
+
 class Rounds:
     """State of an iteration: each round is a table, and only the last two are kept.
 
@@ -42,6 +55,7 @@ class Rounds:
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark, self.base, self.n = spark, f"{checkpoint_dir(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}", 0
+        _WRITTEN.append(self.base)
 
     def keep(self, df: DataFrame) -> DataFrame:
         self.n += 1
