@@ -12,9 +12,9 @@ the merge result of every prefix ends in one admissible piece, so each place has
 one way back and the path is the result of the merges. Characters outside the vocabulary
 are arcs of their own and become byte pieces.
 
-No piece of the model has its word mark after another character (checked on loading), so a
-mark after other text is a boundary where every path meets: words are independent and their
-ids can be remembered. Longer words, or texts without blanks, just stream.
+No piece of the model has its word mark after another character, nor punctuation after a letter
+(found on loading), so these places are boundaries where every path meets: words are
+independent and their ids can be remembered. Longer words, or texts without blanks, just stream.
 
 Defined results: null and empty texts have no ids; decoding gives the text back exactly,
 except for texts that hold the word mark U+2581 itself, which reads as a blank.
@@ -29,8 +29,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from propbounds.llm.texts import table
 
@@ -38,9 +40,28 @@ MODEL = "piece_bpe_32k.model"
 MARK = "▁"
 #: Words in each of the two generations that a worker remembers; a word in use moves to the younger.
 MEMO_WORDS = 700_000
+#: The same where workers share an executor with other stages: slower, with a third of the memory.
+FRUGAL_WORDS = 200_000
+MEMO_PAIRS = 600_000
+
+#: Rows encoded and handed back at a time, so that ids of a whole Arrow batch are never held.
+SLICE_ROWS = 512
 
 SCHEMA = "doc_id long, n_pieces long, ids_sha256 string, decoded_sha256 string, round_trip boolean"
-_UNITS = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
+
+
+#: Letters and punctuation between which words may be cut, if the vocabulary allows (fixed values).
+LETTERS = "A-Za-zÀ-ÖØ-öø-ÿ"
+PUNCTUATION = "!\"#$%&()*+,./:;<=>?@[\\]^`{|}~\n-"
+CUT = "\x00"
+_UNITS = re.compile(f"{MARK}*[^{MARK}{CUT}]+|{MARK}+")
+
+
+def _cuts(pieces) -> re.Pattern | None:
+    """Places between a letter and punctuation that no piece lies across."""
+    joined = {b for p in pieces for a, b in zip(p, p[1:], strict=False) if re.match(f"[{LETTERS}]", a)}
+    free = [re.escape(c) for c in PUNCTUATION if c not in joined]
+    return re.compile(f"([{LETTERS}])(?=[{''.join(free)}])") if free else None
 
 
 class PieceModel:
@@ -51,12 +72,12 @@ class PieceModel:
         self.unknown = unknown
         self.longest = max(map(len, pieces))
         self.marks_first = all(MARK not in p.lstrip(MARK) for p in pieces)
+        self.cuts = _cuts(pieces)
         self.text_of = [b""] * size
         for piece, i in pieces.items():
             self.text_of[i] = piece.replace(MARK, " ").encode()
         for value, i in enumerate(bytes_of):
             self.text_of[i] = bytes([value])
-        self.starts = {p[:n] for p in pieces for n in range(1, len(p) + 1)}
         self._pairs: dict[tuple[str, str], bool] = {}
         self._stable: dict[int, bool] = {}
         self.names = [""] * size
@@ -105,12 +126,14 @@ class PieceModel:
     def admissible(self, left: str, right: str) -> bool:
         found = self._pairs.get((left, right))
         if found is None:
-            if len(self._pairs) > 500_000:
+            if len(self._pairs) > 50_000:
                 self._pairs.clear()
-            found = self.merged(left + right) == ([left, right] if left else [right])
-            self._pairs[left, right] = found
+            found = self._pairs[left, right] = self.keeps_apart(left, right)
         return found
 
+    def keeps_apart(self, left: str, right: str) -> bool:
+        return self.merged(left + right) == ([left, right] if left else [right])
+
 
 class StreamingViterbi:
     """Characters in, committed pieces out; holds no more than the open window."""
@@ -213,7 +236,9 @@ def short_word(model: PieceModel, word: str) -> list[int] | None:
                 pair = (left + 1) * size + right
                 ok = stable.get(pair)
                 if ok is None:
-                    ok = stable[pair] = model.admissible(names[left] if left >= 0 else "", names[right])
+                    if len(stable) > MEMO_PAIRS:
+                        stable.clear()
+                    ok = stable[pair] = model.keeps_apart(names[left] if left >= 0 else "", names[right])
                 if ok:
                     last[j + 1], back[j + 1] = right, i
     if last[n] < 0:
@@ -226,8 +251,8 @@ def short_word(model: PieceModel, word: str) -> list[int] | None:
 
 
 class Encoder:
-    def __init__(self, model: PieceModel):
-        self.m = model
+    def __init__(self, model: PieceModel, memo_words: int = MEMO_WORDS):
+        self.m, self.memo_words = model, memo_words
         self.memo: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
 
@@ -236,7 +261,7 @@ class Encoder:
         if packed is None:
             packed = self._fresh(word)
         if len(word) <= 64:
-            if len(self.memo) >= MEMO_WORDS:
+            if len(self.memo) >= self.memo_words:
                 # The same dictionary object is looked at by a running loop.
                 self.older = dict(self.memo)
                 self.memo.clear()
@@ -261,7 +286,10 @@ class Encoder:
         if not text:
             return np.zeros(0, "<i4")
         marked = MARK + text.replace(" ", MARK)
-        units = _UNITS.findall(marked) if self.m.marks_first else [marked]
+        if not self.m.marks_first or CUT in text:
+            units = [marked]
+        else:
+            units = _UNITS.findall(self.m.cuts.sub("\\1" + CUT, marked) if self.m.cuts else marked)
         memo, word = self.memo, self._word
         return np.frombuffer(b"".join([memo.get(u) or word(u) for u in units]), "<i4")
 
@@ -273,24 +301,32 @@ class Encoder:
 _ENCODERS: dict[str, Encoder] = {}
 
 
-def encoder(name: str = MODEL) -> Encoder:
+def encoder(name: str = MODEL, memo_words: int = MEMO_WORDS) -> Encoder:
     """One encoder a worker, so that its memory of words outlives a task."""
     if name not in _ENCODERS:
         _ENCODERS[name] = Encoder(PieceModel.load(name))
+    _ENCODERS[name].memo_words = memo_words
     return _ENCODERS[name]
 
 
-def encode_documents(docs: DataFrame, model: str = MODEL) -> DataFrame:
-    """Adds ``ids ARRAY<INT>`` to the documents."""
+def encode_documents(docs: DataFrame, model: str = MODEL, memo_words: int = FRUGAL_WORDS) -> DataFrame:
+    """Adds ``ids ARRAY<INT>`` to the documents; a column of that name is replaced."""
+    docs = docs.drop("ids")
 
-    def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from propbounds.llm.sentence_pieces import encoder
 
-        coder = encoder(model)
-        for texts in batches:
-            yield pd.Series([coder.encode(t if isinstance(t, str) else "") for t in texts])
-
-    return docs.withColumn("ids", F.pandas_udf(run, "array<int>", F.PandasUDFType.SCALAR_ITER)(F.col("text")))
+        coder = encoder(model, memo_words)
+        for batch in batches:
+            for start in range(0, batch.num_rows, SLICE_ROWS):
+                part = batch.slice(start, SLICE_ROWS)
+                found = [coder.encode(t or "") for t in part.column("text").to_pylist()]
+                offsets = np.concatenate([[0], np.cumsum([len(x) for x in found])]).astype(np.int32)
+                ids = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(found)))
+                yield pa.RecordBatch.from_arrays([*part.columns, ids], [*part.schema.names, "ids"])
+
+    schema = T.StructType([*docs.schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType()))])
+    return docs.mapInArrow(run, schema)
 
 
 def decode_documents(encoded: DataFrame, model: str = MODEL) -> DataFrame:
