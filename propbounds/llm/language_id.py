@@ -4,7 +4,8 @@ For every language a raw-content zstandard dictionary is made from labelled text
 normalised to its letters, cut into short blocks and every block is compressed with every
 dictionary; the language whose dictionary gives the fewest bytes over the whole text wins.
 Short blocks keep a text from being its own dictionary, so the choice reflects the language
-however long the text is. A decision is rejected where the margin to the second language is
+however long the text is. A short text alone may not compress at all, so it is measured by what it
+adds to pieces of each language's own dictionary. A decision is rejected where the margin to the second language is
 narrow or the text has no letter.
 
 Training reads at most ``SAMPLE_DOCS`` documents a language and ``DICT_BYTES`` bytes of them,
@@ -35,6 +36,8 @@ SAMPLE_CHARS = 1000
 DICT_BYTES = 131_072
 BLOCK_BYTES = 1024
 LEVEL = 6
+#: Texts with fewer bytes of letters are appended to so many pieces of a dictionary of this length.
+SHORT_BYTES, CARRIERS, CARRIER_BYTES = 512, 4, 200
 #: A margin below this share of the second-best size is narrow.
 MIN_MARGIN = 0.002
 SEED = 20
@@ -48,8 +51,10 @@ def remainder(doc_id: Column, modulus: int) -> Column:
 
 
 def letters_of(text: str) -> bytes:
+    """Lower-case words of letters; a word that repeats at once counts once, since it says nothing new."""
     words = _LETTERS.findall(text.lower())
-    return (" " + " ".join(words) + " ").encode() if words else b""
+    once = [b for a, b in zip([None, *words], words, strict=False) if a != b]
+    return (" " + " ".join(once) + " ").encode() if once else b""
 
 
 def training_sample(docs: DataFrame, modulus: int = 4, held_out: int = 2) -> DataFrame:
@@ -97,8 +102,18 @@ class CompressionClassifier:
             ).compress
             for k in self.langs
         ]
+        self.carriers = []
+        for k, compress in zip(self.langs, self.compressors, strict=True):
+            step = max(1, (len(content[k]) - CARRIER_BYTES) // CARRIERS)
+            own = [content[k][i * step : i * step + CARRIER_BYTES] for i in range(CARRIERS)]
+            self.carriers.append([(piece, len(compress(piece))) for piece in own])
 
     def sizes(self, letters: bytes) -> list[int]:
+        if len(letters) < SHORT_BYTES:
+            return [
+                sum(len(compress(piece + letters)) - alone for piece, alone in own)
+                for compress, own in zip(self.compressors, self.carriers, strict=True)
+            ]
         blocks = [letters[i : i + BLOCK_BYTES] for i in range(0, len(letters), BLOCK_BYTES)]
         return [sum(map(len, map(compress, blocks))) for compress in self.compressors]
 
@@ -111,8 +126,8 @@ class CompressionClassifier:
         if len(sizes) == 1:
             return self.langs[best], 1.0, 1.0, False
         second = min(s for i, s in enumerate(sizes) if i != best)
-        margin = (second - sizes[best]) / second
-        scale = 0.01 * sizes[best] + 0.5
+        margin = (second - sizes[best]) / max(second, 1)
+        scale = 0.01 * max(sizes[best], 0) + 0.5
         score = 1.0 / sum(np.exp(np.clip((sizes[best] - s) / scale, -50, 0)) for s in sizes)
         return self.langs[best], float(score), margin, margin < MIN_MARGIN
 
