@@ -18,7 +18,7 @@ import zstandard as zstd
 from pyspark.sql import DataFrame
 
 #: Texts are gathered into a chunk until it has so many characters.
-CHUNK_CHARS = 8_000_000
+CHUNK_CHARS = 5_000_000
 ASK_SCHEMA = "shard int, chunk long, keys binary, counts binary"
 TOTAL_SCHEMA = "chunk long, shard int, totals binary, n long, total long, ones long, twos long, powers array<double>"
 
