@@ -299,3 +299,18 @@ def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, probes: in
 
 def op9_embedding_dedup(spark, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
+
+
+#: Brute force over all pairs, for tables small enough to bear it.
+OP9_SQL = """
+WITH RECURSIVE v AS (
+  SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE embedding IS NOT NULL AND len(embedding) > 0
+  AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+l AS (SELECT a.vec_id AS x, b.vec_id AS y FROM v a JOIN v b ON a.vec_id <> b.vec_id AND len(a.e) = len(b.e)
+      WHERE list_cosine_similarity(a.e, b.e) >= 0.9),
+cl(m, n) AS (SELECT DISTINCT x, x FROM l UNION SELECT cl.m, l.y FROM cl JOIN l ON cl.n = l.x),
+c AS (SELECT m, min(n) AS r FROM cl GROUP BY m),
+k AS (SELECT x, count(*) AS n FROM l GROUP BY x)
+SELECT vec_id, coalesce(k.n, 0) AS n_links, coalesce(c.r, vec_id) AS component_id, coalesce(c.r, vec_id) = vec_id AS kept
+FROM embeddings LEFT JOIN c ON c.m = vec_id LEFT JOIN k ON k.x = vec_id
+"""

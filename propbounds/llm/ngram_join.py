@@ -447,3 +447,20 @@ def one_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) ->
 
 def op10_ngram_join(spark, sf_dir: str) -> DataFrame:
     return similar_documents(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+OP10_SQL = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+                                    '[^\x20\x09-\x0D]+') AS ws FROM documents),
+s AS (
+  SELECT doc_id, CASE WHEN len(ws) = 0 THEN CAST([] AS VARCHAR[]) WHEN len(ws) < 5 THEN [array_to_string(ws, ' ')]
+         ELSE list_distinct(list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' '))) END AS sh FROM w),
+e AS (SELECT doc_id, unnest(sh) AS g FROM s),
+p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS o FROM e a JOIN e b ON a.g = b.g WHERE a.doc_id < b.doc_id GROUP BY 1, 2),
+l AS (SELECT x, y FROM p JOIN s u ON u.doc_id = x JOIN s v ON v.doc_id = y WHERE 100 * o >= 80 * (len(u.sh) + len(v.sh) - o)),
+ed AS (SELECT x, y FROM l UNION SELECT y, x FROM l),
+cl(m, n) AS (SELECT x, x FROM ed UNION SELECT cl.m, ed.y FROM cl JOIN ed ON cl.n = ed.x)
+SELECT s.doc_id, CAST(len(s.sh) AS BIGINT) AS n_shingles, coalesce(c.r, s.doc_id) AS component_id
+FROM s LEFT JOIN (SELECT m, min(n) AS r FROM cl GROUP BY m) c ON c.m = s.doc_id
+"""

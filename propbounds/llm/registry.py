@@ -36,4 +36,6 @@ def oracle_sql() -> dict[str, str]:
         "op1_mixing": mixing.OP1_SQL,
         "op6_exact_dedup": exact_dedup.OP6_SQL,
         "op7_line_dedup": line_dedup.OP7_SQL,
+        "op9_embedding_dedup": embedding_dedup.OP9_SQL,
+        "op10_ngram_join": ngram_join.OP10_SQL,
     }
