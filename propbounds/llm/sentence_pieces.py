@@ -41,7 +41,7 @@ MARK = "▁"
 #: Words in each of the two generations that a worker remembers; a word in use moves to the younger.
 MEMO_WORDS = 700_000
 #: The same where workers share an executor with other stages: slower, with a third of the memory.
-FRUGAL_WORDS = 200_000
+FRUGAL_WORDS = 120_000
 MEMO_PAIRS = 600_000
 
 #: Rows encoded and handed back at a time, so that ids of a whole Arrow batch are never held.
