@@ -53,7 +53,7 @@ def main() -> None:
             )
         },
     }
-    spark.read.parquet(f"{sf_dir}/part.parquet").count()
+    queries["part_parallel"]().write.format("noop").mode("overwrite").save()  # compiles the common paths
     seconds = {}
     for name, query in queries.items():
         runs = []
