@@ -12,8 +12,15 @@ chunks are spliced at the first such common place, and where an overlap holds no
 word may be longer than the overlap) the right chunk starts earlier and the overlap is
 encoded again at twice the width.
 
-Defined results: a null or empty text has 0 bytes and 0 tokens; the strings of special
-tokens are ordinary text; nothing is truncated or padded.
+The library cuts a text at the strings of added tokens before it looks for words. Such a
+string without white space lies inside one unit, so units stay as they are; one that holds
+white space or takes in the blanks beside it has its text encoded in one piece. The end of a
+chunk that does not count is at least as long as the longest of these strings, so that one
+cut in two is never taken apart.
+
+Defined results: a null or empty text has 0 bytes and 0 tokens; the string of an added token,
+special or not, is that one token, as the library has it by default; nothing is truncated or
+padded.
 """
 
 from __future__ import annotations
@@ -68,6 +75,7 @@ def encode_huge(
     tokenizer, text: str, chunk: int = CHUNK_CHARS, overlap: int = OVERLAP_CHARS, guard: int = GUARD_CHARS
 ) -> list[int]:
     """Ids of the whole text from overlapping chunks."""
+    guard = max([guard, *(len(t.content) for t in tokenizer.get_added_tokens_decoder().values())])
 
     def encode(begin: int, end: int, floor: int):
         """Ids, their starts in the text and word marks, from ``floor`` on."""
@@ -107,6 +115,12 @@ class Counter:
     def __init__(self, tokenizer):
         self.tokenizer = tokenizer
         self.memo: dict[str, int] = {}
+        #: Added tokens that reach over blanks, where units end.
+        self.across = [
+            t.content
+            for t in tokenizer.get_added_tokens_decoder().values()
+            if t.lstrip or t.rstrip or re.search(r"\s", t.content)
+        ]
 
     def _encode(self, texts: list[str]) -> list[int]:
         return [len(e) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
@@ -119,7 +133,7 @@ class Counter:
         for i, text in enumerate(texts):
             if len(text) > CHUNK_CHARS:
                 counts[i] = len(encode_huge(self.tokenizer, text))
-            elif _OTHER_BLANKS.search(text):
+            elif _OTHER_BLANKS.search(text) or any(s in text for s in self.across):
                 whole.append(i)
             elif text:
                 units[i] = _UNITS.findall(text)
@@ -153,9 +167,7 @@ _COUNTERS: dict[str, Counter] = {}
 def counter(model: str = MODEL) -> Counter:
     """One counter a worker, so that its memory of units outlives a task."""
     if model not in _COUNTERS:
-        tokenizer = load_tokenizer(model)
-        tokenizer.encode_special_tokens = True
-        _COUNTERS[model] = Counter(tokenizer)
+        _COUNTERS[model] = Counter(load_tokenizer(model))
     return _COUNTERS[model]
 
 

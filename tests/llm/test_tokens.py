@@ -2,7 +2,7 @@ import random
 
 import numpy as np
 import pytest
-from helpers import ODD_TEXTS, odd_docs
+from helpers import ODD_TEXTS, docs_of, odd_docs
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -48,6 +48,44 @@ def test_token_counts_of_odd_rows(spark, tokenizer):
     assert T.token_counts(docs.limit(0)).count() == 0
 
 
+SPECIAL = "<|endoftext|>"
+
+
+def with_specials(rng, n):
+    parts = [SPECIAL, SPECIAL, "<|endof", "text|>", "|>", "<|", " ", "\n", "!!", "ab", "é", "  c", "\t"]
+    return "".join(rng.choice(parts) for _ in range(n))
+
+
+def test_special_strings_are_counted_as_by_default(spark):
+    plain = T.load_tokenizer()
+    assert not plain.encode_special_tokens
+    rng = random.Random(4)
+    texts = [f"Hello {SPECIAL} world", SPECIAL, f"a\n\n {SPECIAL}  b", SPECIAL * 1000, SPECIAL * 1025]
+    texts += [with_specials(rng, rng.randint(1, 40)) for _ in range(300)] + [with_specials(rng, 20_000)]
+    want = [len(plain.encode(t, add_special_tokens=False).ids) for t in texts]
+    rows = T.token_counts(docs_of(spark, texts)).collect()
+    assert {r["doc_id"]: (r["n_tokens"], r["over_limit"]) for r in rows} == {i: (n, n > 1024) for i, n in enumerate(want)}
+    assert want[0] == 4 and want[3:5] == [1000, 1025]
+
+
+def test_chunks_never_end_inside_a_special_string():
+    plain = T.load_tokenizer()
+    rng = random.Random(6)
+    for _ in range(150):
+        text = with_specials(rng, rng.randint(20, 80))
+        for chunk, overlap, guard in ((rng.randint(20, 90), rng.randint(1, 30), 16), (rng.randint(20, 90), rng.randint(1, 30), 1)):
+            assert T.encode_huge(plain, text, chunk, overlap, guard) == plain.encode(text, add_special_tokens=False).ids
+
+
+def test_added_tokens_that_reach_over_blanks():
+    from tokenizers import AddedToken
+
+    wide = T.load_tokenizer()
+    wide.add_tokens([AddedToken("<sep>", lstrip=True, rstrip=True), AddedToken("new line")])
+    texts = ["a  <sep>  b", "a new line b", "a\n\n<sep>\n b new  line", "new line" * 3]
+    assert T.Counter(wide)(texts) == [len(wide.encode(t, add_special_tokens=False).ids) for t in texts]
+
+
 @pytest.fixture(scope="module")
 def library():
     from propbounds import _tokenizer_assets
