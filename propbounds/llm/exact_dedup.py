@@ -210,23 +210,34 @@ def exact_dedup(docs: DataFrame, history: DataFrame | None = None) -> DataFrame:
 
 
 def keep_first_copies(docs: DataFrame) -> DataFrame:
-    """The documents that stay, all columns kept, one row per text."""
+    """The documents that stay, all columns kept, one row per text.
+
+    A row is told by its id together with the digest of its text: rows of one id (or of none)
+    with different texts are decided one by one.
+    """
     names = docs.columns
-    decided = exact_dedup(docs)
-    gone = decided.where(~F.col("kept")).select(F.col("doc_id").alias("_gone")).distinct()
-    stay = docs.join(gone, docs["doc_id"].eqNullSafe(gone["_gone"]), "left_anti")
+    own = "_digest"
+    while own in names:
+        own += "_"
+    decided = exact_dedup(docs).select(F.col("doc_id").alias("_id"), F.unhex("text_sha256").alias("_sha"), "kept")
+    rows = docs.withColumn(own, text_digest(F.col("text")))
+
+    def same(side: DataFrame) -> Column:
+        return rows["doc_id"].eqNullSafe(side["_id"]) & (rows[own] == side["_sha"])
+
+    gone = decided.where(~F.col("kept")).select("_id", "_sha").distinct()
+    stay = rows.join(gone, same(gone), "left_anti")
     # Rows that repeat one id with one text survive the anti join together.
     twice = (
-        decided.where("kept")
-        .groupBy("doc_id")
-        .agg(F.count(F.lit(1)).alias("n"))
-        .where("n > 1")
-        .select(F.col("doc_id").alias("_twice"))
+        decided.where("kept").groupBy("_id", "_sha").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("_id", "_sha")
     )
-    marked = stay.join(twice, stay["doc_id"].eqNullSafe(twice["_twice"]), "left_semi")
-    first = W.partitionBy("doc_id", text_digest(F.col("text"))).orderBy("doc_id")
-    single = stay.join(twice, stay["doc_id"].eqNullSafe(twice["_twice"]), "left_anti")
-    again = marked.withColumn("_rn", F.row_number().over(first)).where("_rn = 1").select(*names)
+    marked = stay.join(twice, same(twice), "left_semi")
+    number = own + "n"
+    while number in names:
+        number += "_"
+    first = W.partitionBy("doc_id", own).orderBy("doc_id")
+    single = stay.join(twice, same(twice), "left_anti").select(*names)
+    again = marked.withColumn(number, F.row_number().over(first)).where(F.col(number) == 1).select(*names)
     return single.unionByName(again)
 
 

@@ -1,6 +1,6 @@
 import duckdb
 import numpy as np
-from helpers import docs_of, odd_docs
+from helpers import DOCS, docs_of, odd_docs
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -46,3 +46,11 @@ def test_stage_and_odd_rows(spark):
     ids = [r["doc_id"] for r in kept.select("doc_id").collect()]
     assert sorted(i for i in ids if i is not None) == [1, 2, 3, 4, 5, 6, 8, 9, 50] and ids.count(None) == 1
     assert D.keep_first_copies(docs.limit(0)).count() == 0
+
+
+def test_rows_are_told_by_id_and_text(spark):
+    pairs = [(5, "x"), (5, "y"), (9, "x"), (None, "x"), (None, "lone"), (None, "other"), (None, "other"), (7, "y "), (7, "z"), (7, "z"), (None, None)]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in pairs], DOCS)
+    kept = [(r["doc_id"], r["text"]) for r in D.keep_first_copies(docs).collect()]
+    want = [(5, "y"), (9, "x"), (None, "lone"), (None, "other"), (7, "y "), (7, "z"), (None, None)]
+    assert sorted(kept, key=str) == sorted(want, key=str)
