@@ -22,7 +22,10 @@ blocks. Links give components; a component's id is its smallest document.
 Defined results: null texts and texts without words have empty sets, are linked with nothing
 and are their own component; a text of one to four words has its whole sequence as its only
 shingle; rows that repeat a ``doc_id`` are one component under that id; a null ``doc_id``
-keeps a null component unless linked with a document that has one.
+keeps a null component unless linked with a document that has one. Where ids are missing, the
+rows are numbered in the order of their ids, those without one last, and the join runs over
+the numbers; so they link and are linked like any other, and one of a family without any id
+stays.
 """
 
 from __future__ import annotations
@@ -409,9 +412,8 @@ def _link_cells(sets: DataFrame, percent: int) -> DataFrame:
     return both.groupBy("big", "i", "j").applyInPandas(link, "a long, b long")
 
 
-def similar_documents(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """``doc_id, n_shingles, component_id`` for every row of ``docs``."""
-    slim = docs.select("doc_id", "text")
+def _join_with_ids(slim: DataFrame, words: int, percent: int, same: DataFrame | None = None) -> DataFrame:
+    """The join where every row has an id; ``same(a, b)`` are ids that belong together anyway."""
     chunks = _chunks(slim, words, percent)
     counts = stored(_counts(chunks, _shards_for(slim)), "counts")
     states = stored(_states(chunks, counts, percent), "states")
@@ -421,13 +423,16 @@ def similar_documents(docs: DataFrame, words: int = WORDS, percent: int = PERCEN
         .agg(F.min("doc_id").alias("rep"), F.bool_or("open").alias("open")),
         "classes",
     )
-    sets = _open_sets(slim, classes.where("open and rep is not null"), words, percent)
+    sets = _open_sets(slim, classes.where("open"), words, percent)
     edges = stored(_link_cells(sets, percent), "links")
     # Rows of one id with several texts are one document for the result.
     same_id = states.join(classes.select("digest", "rep"), "digest").where("doc_id <> rep").select(
         F.col("doc_id").alias("a"), F.col("rep").alias("b")
     )
     twice = states.groupBy("doc_id").agg(F.count_distinct("digest").alias("k")).where("k > 1").select("doc_id")
+    if same is not None:
+        edges = edges.unionByName(same)
+        twice = twice.union(same.select("a")).union(same.select("b")).distinct()
     bridges = same_id.join(twice, same_id["a"] == twice["doc_id"], "left_semi")
     component = star_components(edges.unionByName(bridges))
     rooted = classes.join(component.select(F.col("member").alias("rep"), F.col("rep").alias("root")), "rep", "left").select(
@@ -438,11 +443,47 @@ def similar_documents(docs: DataFrame, words: int = WORDS, percent: int = PERCEN
     )
 
 
+def _numbered(docs: DataFrame, row: str) -> DataFrame:
+    """``docs`` with the number ``row``: rising with the ids, rows without an id last."""
+    order = [F.col("doc_id").asc_nulls_last(), F.xxhash64("text"), F.monotonically_increasing_id()]
+    return stored(docs.orderBy(*order).withColumn(row, F.monotonically_increasing_id()), "numbered")
+
+
+def _join_numbered(numbered: DataFrame, row: str, words: int, percent: int) -> DataFrame:
+    """``row, root, doc_id, n_shingles, component_id``: the join over the numbers of the rows."""
+    ids = numbered.select(F.col(row).alias("row"), F.col("doc_id").cast("long"))
+    first = ids.where("doc_id is not null").groupBy("doc_id").agg(F.min("row").alias("b"), F.count(F.lit(1)).alias("c"))
+    same = ids.join(first.where("c > 1"), "doc_id").where("row <> b").select(F.col("row").alias("a"), "b")
+    joined = _join_with_ids(numbered.select(F.col(row).alias("doc_id"), "text"), words, percent, stored(same, "same-id"))
+    told = joined.select(F.col("doc_id").alias("row"), "n_shingles", F.col("component_id").alias("root"))
+    roots = ids.select(F.col("row").alias("root"), F.col("doc_id").alias("component_id"))
+    return told.join(ids, "row").join(roots, "root")
+
+
+def similar_documents(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """``doc_id, n_shingles, component_id`` for every row of ``docs``."""
+    slim = docs.select("doc_id", "text")
+    if slim.where("doc_id is null").isEmpty():
+        return _join_with_ids(slim, words, percent)
+    return _join_numbered(_numbered(slim, "row"), "row", words, percent).select("doc_id", "n_shingles", "component_id")
+
+
 def one_of_each(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """The documents with one of each component: the smallest id. All columns are kept."""
-    decided = similar_documents(docs, words, percent)
-    gone = decided.where("component_id <> doc_id").select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+    """The documents with one of each component: the smallest id. All columns are kept.
+
+    Of a component without any id one row stays.
+    """
+    if docs.where("doc_id is null").isEmpty():
+        decided = similar_documents(docs, words, percent)
+        gone = decided.where("component_id <> doc_id").select(F.col("doc_id").alias("_gone"))
+        return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+    row = "_row"
+    while row in docs.columns:
+        row += "_"
+    numbered = _numbered(docs, row)
+    decided = _join_numbered(numbered, row, words, percent)
+    gone = decided.where("if(doc_id is null, row <> root, component_id <> doc_id)").select(F.col("row").alias("_gone"))
+    return numbered.join(gone, numbered[row] == gone["_gone"], "left_anti").select(*docs.columns)
 
 
 def op10_ngram_join(spark, sf_dir: str) -> DataFrame:

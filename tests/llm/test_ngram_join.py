@@ -1,7 +1,7 @@
 import random
 
 import numpy as np
-from helpers import docs_of, odd_docs
+from helpers import DOCS, docs_of, odd_docs
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -95,3 +95,20 @@ def test_odd_rows(spark):
     assert by[8] == 7 and by[7] == 7 and by[0] == 0 and by[1] == 1
     assert J.one_of_each(docs).columns == docs.columns
     assert J.similar_documents(docs.limit(0)).count() == 0
+
+
+def test_rows_without_an_id_link_and_leave(spark):
+    w = [f"w{k}" for k in range(60)]
+    # b is near a and c, which are not near each other; d and e are a family without ids.
+    a, b, c = w[:50], w[4:54], w[8:58]
+    d, e = [x + "d" for x in a], [x + "d" for x in b]
+    pairs = [(3, a), (None, b), (8, c), (None, d), (None, e), (None, d), (2**63 - 1, ["lone"] * 9), (None, ["solo", "one"]), (None, []), (None, [])]
+    pairs += [(20, ["one", "id"]), (20, ["two", "texts"]), (11, ["two", "texts"]), (12, ["one", "id"])]
+    docs = spark.createDataFrame([(i, " ".join(t), "en", "s", 1) for i, t in pairs], DOCS)
+    got = sorted((str(r["doc_id"]), str(r["component_id"])) for r in J.similar_documents(docs).collect())
+    want = [(3, 3), (None, 3), (8, 3), *[(None, None)] * 6, (2**63 - 1, 2**63 - 1), (20, 11), (20, 11), (11, 11), (12, 11)]
+    assert got == sorted((str(i), str(c)) for i, c in want)
+    kept = sorted((str(r["doc_id"]), r["text"].split(" ")[-1]) for r in J.one_of_each(docs).collect())
+    assert [k for k in kept if k[0] != "None"] == [("11", "texts"), ("3", "w49"), (str(2**63 - 1), "lone")]
+    none = [k[1] for k in kept if k[0] == "None"]
+    assert sorted(none[:2]) == ["", ""] and len(none) == 4 and none[2] == "one" and none[3] in ("w49d", "w53d")
