@@ -70,6 +70,14 @@ def needed(n: int | np.ndarray, percent: int):
     return -(-n * percent // 100)
 
 
+def still_open(n: np.ndarray, tests: np.ndarray, common: np.ndarray, percent: int) -> np.ndarray:
+    """Whether sets of ``n`` shingles, ``common`` of ``tests`` tested ones shared, may have a partner.
+
+    A set tested in part may share all that was not tested, so only a whole one must share a tested one.
+    """
+    return (n > 0) & ((common > 0) | (n > SHORT)) & (tests - common <= n - needed(n, percent))
+
+
 def shingle_sets(texts: list[str | None], words: int = WORDS) -> list[np.ndarray]:
     """The sorted distinct shingle hashes of every text."""
     vocabulary = X.Words()
@@ -169,8 +177,7 @@ def _states(chunks: DataFrame, counts: DataFrame, percent: int) -> DataFrame:
             shared = df[np.searchsorted(keys, tokens)] >= 2
         tests = np.bincount(doc[tested], minlength=len(n))
         common = np.bincount(doc[tested & shared], minlength=len(n))
-        still = (n > 0) & (common > 0) & (tests - common <= n - needed(n, percent))
-        still |= (n > 0) & (tests == 0)
+        still = still_open(n, tests, common, percent)
         digests = [row["digests"][16 * i : 16 * i + 16] if n[i] else None for i in range(len(n))]
         return pd.DataFrame(
             {

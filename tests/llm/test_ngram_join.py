@@ -112,3 +112,10 @@ def test_rows_without_an_id_link_and_leave(spark):
     assert [k for k in kept if k[0] != "None"] == [("11", "texts"), ("3", "w49"), (str(2**63 - 1), "lone")]
     none = [k[1] for k in kept if k[0] == "None"]
     assert sorted(none[:2]) == ["", ""] and len(none) == 4 and none[2] == "one" and none[3] in ("w49d", "w53d")
+
+
+def test_sets_tested_in_part_may_share_what_was_not_tested():
+    n = np.array([65, 65, 65, 64, 64, 3, 0])
+    tests = np.array([7, 13, 14, 64, 64, 3, 0])
+    common = np.array([0, 0, 0, 0, 52, 0, 0])
+    assert J.still_open(n, tests, common, 80).tolist() == [True, True, False, False, True, False, False]
