@@ -24,6 +24,7 @@ document every token is unknown; null ids count as the empty id for the held-out
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import cached_property
 from math import gamma
 
 import numpy as np
@@ -91,7 +92,7 @@ class BackoffAutomaton:
         #: Log weight of reading ``word`` in ``state``: the arc, or failure and root.
         self.log_step = np.log10(own + through)
         self.log_failure, self.log_root = np.log10(self.failure), np.log10(root)
-        self.arcs = {(int(s), int(w)): float(x) for s, w, x in zip(state, word, self.log_step, strict=True)} if len(state) < 50_000 else None
+        self.pair_state, self.pair_word = state, word
 
     def traverse(self, steps: np.ndarray, starts: np.ndarray) -> np.ndarray:
         """Scores of texts laid end to end; ``steps`` numbers the pair read at every token."""
@@ -101,13 +102,16 @@ class BackoffAutomaton:
         """One text, token by token, by arcs and failure arcs."""
         state, total = len(self.root), 0.0
         for w in words:
-            arc = self.arcs.get((state, w)) if self.is_arc_of(state, w) else None
+            arc = self.arcs.get((state, w))
             total += arc if arc is not None else self.log_failure[state] + self.log_root[w]
             state = w
         return total
 
-    def is_arc_of(self, state: int, word: int) -> bool:
-        return self.arcs is not None and (state, word) in self.arcs
+    @cached_property
+    def arcs(self) -> dict[tuple[int, int], float]:
+        """All local arcs, for ``walk`` alone."""
+        pairs = zip(self.pair_state[self.is_arc], self.pair_word[self.is_arc], self.log_step[self.is_arc], strict=True)
+        return {(int(s), int(w)): float(x) for s, w, x in pairs}
 
 
 def _chunks(docs: DataFrame, modulus: int, held_out: int) -> DataFrame:

@@ -75,6 +75,14 @@ def test_traversal_equals_the_walk():
     assert got[0] == pytest.approx(a.walk([0, 1, 2, 3])) and got[1] == pytest.approx(a.walk([0, 3]))
 
 
+def test_walk_takes_arcs_of_large_automata():
+    n = 60_000
+    count, word = np.full(n, 3), np.arange(n)
+    totals = {"n": 3 * n, "v": n, "ones": 0, "twos": 0, "pairs": n, "powers": [1.0 + k for k in range(len(M.EXPONENTS))]}
+    a = M.BackoffAutomaton(count, 2, (word - 1) % n, word, np.where(word % 2, 2, 0), totals)
+    assert a.traverse(np.arange(1, 6), np.array([0]))[0] == pytest.approx(a.walk([0, 1, 2, 3, 4, 5]) - a.walk([0]))
+
+
 def test_held_out_gain_over_the_base(spark):
     texts = corpus(400, 3)
     r = M.score_documents(docs_of(spark, texts + texts)).where("held_out").selectExpr("sum(score) AS s", "sum(base_score) AS b").first()
