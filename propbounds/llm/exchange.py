@@ -5,6 +5,11 @@ chunk asks once for each distinct key that it holds; keys are dealt over shards
 value, a shard adds up what all chunks sent and answers each of them in the order it asked.
 So a key costs a few bytes for each chunk that has it, however often it occurs, no key is
 hot, and nothing gathers on the driver.
+
+Keys are hashes. Words and shingles keep all 64 bits: two of ``n`` different ones share a value with
+chance ``n / 2**64`` each, a millionth at 10**13 keys. Longer n-grams, of which only statistics are
+made, keep ``key_bits`` of them, for which that chance is ``2**-SPARE_BITS`` at any size. The number
+of requests is chunks times shards, so beyond some ten TB chunks have to grow with the input.
 """
 
 from __future__ import annotations
@@ -19,8 +24,13 @@ from pyspark.sql import DataFrame
 
 #: Texts are gathered into a chunk until it has so many characters.
 CHUNK_CHARS = 5_000_000
-ASK_SCHEMA = "shard int, chunk long, keys binary, counts binary"
-TOTAL_SCHEMA = "chunk long, shard int, totals binary, n long, total long, ones long, twos long, powers array<double>"
+#: Bits of a key beyond the logarithm of the number of keys.
+SPARE_BITS = 20
+ASK_SCHEMA = "kind int, shard int, chunk long, keys binary, counts binary"
+ASK_COLUMNS = ["kind", "shard", "chunk", "keys", "counts"]
+TOTAL_SCHEMA = (
+    "chunk long, kind int, shard int, totals binary, n long, total long, ones long, twos long, powers array<double>"
+)
 
 
 def pack(a: np.ndarray) -> bytes:
@@ -53,6 +63,18 @@ def mix(x: np.ndarray) -> np.ndarray:
         x = x * np.uint64(0xD6E8FEB86659FD93)
         return x ^ (x >> np.uint64(32))
 
+TOTAL_COLUMNS = [c.split()[0] for c in TOTAL_SCHEMA.split(", ")]
+
+
+def key_bits(n: int) -> int:
+    """Bits at which a key meets another of ``n`` by chance once in ``2**SPARE_BITS``."""
+    return min(64, max(1, int(n)).bit_length() + SPARE_BITS)
+
+
+def shortened(keys: np.ndarray, bits: int) -> np.ndarray:
+    """Keys with only their first ``bits``; the rest is zero and packs to nothing."""
+    return keys & np.uint64(2**64 - 2 ** (64 - bits))
+
 
 class Words(dict):
     """Ids of words in order of first sight."""
@@ -96,11 +118,11 @@ def chunk_id(number: int) -> int:
     return (TaskContext.get().partitionId() << 32) + number
 
 
-def asks(chunk: int, keys: np.ndarray, counts: np.ndarray, shards: int, first: int = 0) -> list[tuple]:
-    """Request rows for sorted distinct ``keys``; shard ``k`` has the ``k``-th range of values."""
+def asks(chunk: int, keys: np.ndarray, counts: np.ndarray, shards: int, kind: int = 0) -> list[tuple]:
+    """Request rows for sorted ``keys`` of one kind; shard ``k`` has the ``k``-th range of values."""
     cuts = shard_cuts(keys, shards)
     return [
-        (first + k, chunk, pack_sorted(keys[a:b]), pack(counts[a:b].astype(np.uint32)))
+        (kind, k, chunk, pack_sorted(keys[a:b]), pack(counts[a:b].astype(np.uint32)))
         for k, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False))
         if b > a
     ]
@@ -119,26 +141,26 @@ def answer(requests: DataFrame, exponents: tuple[float, ...] = ()) -> DataFrame:
     """
 
     def total(pdf: pd.DataFrame) -> pd.DataFrame:
-        shard = int(pdf["shard"].iloc[0])
+        kind, shard = int(pdf["kind"].iloc[0]), int(pdf["shard"].iloc[0])
         keys = [unpack_sorted(b) for b in pdf["keys"]]
         counts = np.concatenate([unpack(b) for b in pdf["counts"]]).astype(np.float64)
         distinct, at = np.unique(np.concatenate(keys), return_inverse=True)
         sums = np.bincount(at, weights=counts, minlength=len(distinct)).astype(np.int64)
         known = sums[sums > 0]
         powers = [float((known.astype(np.float64) ** e).sum()) for e in exponents]
-        rows = [(-1, shard, b"", len(known), int(known.sum()), int((known == 1).sum()), int((known == 2).sum()), powers)]
+        rows = [(-1, kind, shard, b"", len(known), int(known.sum()), int((known == 1).sum()), int((known == 2).sum()), powers)]
         start = 0
         for chunk, k in zip(pdf["chunk"], keys, strict=True):
-            rows.append((chunk, shard, pack(sums[at[start : start + len(k)]].astype(np.uint64)), 0, 0, 0, 0, None))
+            rows.append((chunk, kind, shard, pack(sums[at[start : start + len(k)]].astype(np.uint64)), 0, 0, 0, 0, None))
             start += len(k)
-        return pd.DataFrame(rows, columns=["chunk", "shard", "totals", "n", "total", "ones", "twos", "powers"])
+        return pd.DataFrame(rows, columns=TOTAL_COLUMNS)
 
-    return requests.groupBy("shard").applyInPandas(total, TOTAL_SCHEMA)
+    return requests.groupBy("kind", "shard").applyInPandas(total, TOTAL_SCHEMA)
 
 
-def collect_totals(answers: pd.DataFrame, first: int = 0, last: int = 2**31) -> np.ndarray:
-    """A chunk's answers of the shards from ``first`` to ``last``, in the order of its keys."""
-    own = answers[(answers["shard"] >= first) & (answers["shard"] < last)].sort_values("shard")
+def collect_totals(answers: pd.DataFrame, kind: int = 0) -> np.ndarray:
+    """A chunk's answers of one kind, in the order of its keys."""
+    own = answers[answers["kind"] == kind].sort_values("shard")
     return np.concatenate([unpack(b) for b in own["totals"]]) if len(own) else np.zeros(0, np.uint64)
 
 

@@ -155,10 +155,10 @@ def _counts(chunks: DataFrame, shards: int) -> DataFrame:
         for pdf in batches:
             for _, row in pdf.iterrows():
                 keys, n = _distinct_in_chunk(row)
-                yield pd.DataFrame(X.asks(row["chunk"], keys, n, shards), columns=["shard", "chunk", "keys", "counts"])
+                yield pd.DataFrame(X.asks(row["chunk"], keys, n, shards), columns=X.ASK_COLUMNS)
 
     asked = chunks.select("chunk", "digests", "lens", "tokens").mapInPandas(ask, X.ASK_SCHEMA)
-    return X.answer(asked).select("chunk", "shard", "totals")
+    return X.answer(asked).select("chunk", "kind", "shard", "totals")
 
 
 def _states(chunks: DataFrame, counts: DataFrame, percent: int) -> DataFrame:
