@@ -164,8 +164,8 @@ class BackoffAutomaton:
         begin = starts[text] + part * lane - warm
         size = np.minimum(lane, lens[text] - part * lane) + warm
         order = np.argsort(-size, kind="stable")
-        text, part, warm, begin, size = text[order], part[order], warm[order], begin[order], size[order]
-        state = np.where(part == 0, self.start, self.root)
+        text, warm, begin, size = text[order], warm[order], begin[order], size[order]
+        state = np.where(begin == starts[text], self.start, self.root)
         score = np.zeros(len(text))
         for k in range(int(size[0]) if len(size) else 0):
             live = int(np.searchsorted(-size, -k, side="left"))
