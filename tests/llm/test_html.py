@@ -51,6 +51,79 @@ def test_links_and_lists_inside_stay_in():
     assert H.extract(page, weights()) == "Some words with a link go on.\n\nfirst item here\n\nsecond item\n\nEnd."
 
 
+def test_class_words_inside_an_article_decide_nothing_by_their_parts():
+    page = (
+        "<article><h1>Title of the page</h1><div class='share-price'><p>The price of a share rose to nine.</p></div>"
+        "<section class='side effects'><p>Some people had a headache.</p></section><header class='entry-header'>Who wrote it</header></article>"
+    )
+    want = "Title of the page\n\nThe price of a share rose to nine.\n\nSome people had a headache.\n\nWho wrote it"
+    assert H.extract(page, weights()) == want
+
+
+def test_elements_around_the_article_are_not_left_out():
+    for around in ("<div class='site has-sidebar'>{}</div>", "<form action='x'>{}</form>", "<body class='menu'>{}"):
+        for text in ("<article><p>one two three four five six seven</p></article>", "<p>one two three four five six seven</p>"):
+            page = around.format(text + "<div class='sidebar'>look here</div>")
+            assert H.extract(page, weights()) == "one two three four five six seven"
+
+
+def test_learned_class_words_override_what_is_customary():
+    page = "<article><h1>{}</h1><div class='notice'><p>alpha beta gamma delta epsilon</p></div><p>and more words here</p></article><div class='zzz'>buy this</div>"
+    counts = {}
+    for k in range(30):
+        for f, n in H.count_features(page.format(k)).items():
+            counts[f] = counts.get(f, 0) + n
+    w = H.weights_from(counts)
+    assert w["m@notice"] > H.LEAVE >= w["m@zzz"]
+    assert "alpha beta" in H.extract(page.format("t"), w) and "alpha beta" not in H.extract(page.format("t"), weights())
+    assert "strange" not in H.extract(page.format("t").replace("and more", "<i class='zzz'>strange</i> and more"), w)
+
+
+def test_deep_and_broken_pages_take_linear_time():
+    import time
+
+    w = weights()
+    shapes = ("<i>{}", "<div>{}", "<i>{}</b>", "<span><p>{}", "<svg>{}", "<li><b>{}")
+    for shape in shapes:
+        seconds = []
+        for n in (4_000, 32_000):
+            page = "".join(shape.format("w ") for _ in range(n)) + "<h1>x</h1>" * n
+            began = time.perf_counter()
+            H.extract(page, w)
+            seconds.append(time.perf_counter() - began)
+        assert seconds[1] < 24 * seconds[0] + 0.5, shape
+
+
+def reference(page):
+    """The article of the template, cut out with regular expressions."""
+    import html
+    import re
+
+    body = re.search(r"(?s)<article>(.*?)</article>", page)[1]
+    blocks = re.split(r"</?(?:h1|p)>", body)
+    clean = (re.sub(r"\s+", " ", html.unescape(re.sub(r"<[^>]*>", "", re.sub(r"<br>", " ", b)))).strip() for b in blocks)
+    return "\n\n".join(b for b in clean if b)
+
+
+def test_query_against_an_independent_reading_of_the_pages(spark):
+    sf = "/root/testdata/sf0.01"
+    got = {r["page_id"]: (r["text"], r["n_chars"]) for r in H.op8_html_extraction(spark, sf).collect()}
+    pages = spark.read.parquet(f"{sf}/pages.parquet").collect()
+    assert len(got) == len(pages)
+    for r in pages:
+        want = reference(r["html"])
+        assert got[r["page_id"]] == (want, len(want))
+
+
+def test_repeated_rows_and_other_columns(spark):
+    df = spark.createDataFrame(
+        [(1, "u", "<p>a b c", "x", 3)] * 2 + [(None, None, "<p>d e", None, None)],
+        "page_id long, url string, html string, text string, n_chars int",
+    )
+    rows = sorted((r["page_id"] or 0, r["text"], r["n_chars"]) for r in H.extract_pages(df, {}).collect())
+    assert rows == [(0, "d e", 3), (1, "a b c", 5), (1, "a b c", 5)]
+
+
 def test_best_region_is_the_best_of_all_regions():
     rng = random.Random(3)
     for _ in range(200):
@@ -73,5 +146,5 @@ def test_odd_pages(spark):
 def test_weights_come_from_labelled_pages(spark):
     df = spark.createDataFrame([(i, "u", p) for i, (p, _) in enumerate(pages(30))], "page_id long, url string, html string")
     w = H.weights_from(H.labelled_counts(df))
-    assert w["w@p"] > 0 > w["~w@nav" if "~w@nav" in w else "~w@a"]
+    assert w["w@p"] > 0 > H.LEAVE > w["m@ad"]
     assert H.labelled_counts(df.limit(0)) == {}
