@@ -8,19 +8,27 @@ however long the text is. A short text alone may not compress at all, so it is m
 adds to pieces of each language's own dictionary. A decision is rejected where the margin to the second language is
 narrow or the text has no letter.
 
+Letters are the code points of the Unicode categories L; combining marks (M) after a letter belong
+to its word, digits and other signs do not.
+
 Training reads at most ``SAMPLE_DOCS`` documents a language and ``DICT_BYTES`` bytes of them,
-picked by a seeded hash of the id among those that are not held out. Text and label are
-all that is learned from.
+picked by a seeded hash of id and text among those that are not held out, of the ``MAX_LANGS``
+languages with the most labels. Text and label are all that is learned from.
 
 Defined results: ``und`` with score 0, rejected, for null or letterless texts; ties go to the
 language first in code-point order and are rejected; without any labelled document every
-text is ``und``; null ids count as the empty id for the held-out rule.
+text is ``und``; null ids count as the empty id for the held-out rule; rows that repeat are
+identified each for itself; other columns are not read (``accepted`` keeps them, whatever their
+names); an empty table gives an empty result. Texts are read whole.
 """
 
 from __future__ import annotations
 
 import re
+import sys
+import unicodedata
 from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pandas as pd
@@ -32,6 +40,7 @@ from pyspark.sql import functions as F
 from propbounds.llm.texts import table
 
 SAMPLE_DOCS = 512
+MAX_LANGS = 512
 SAMPLE_CHARS = 1000
 DICT_BYTES = 131_072
 BLOCK_BYTES = 1024
@@ -43,16 +52,48 @@ MIN_MARGIN = 0.002
 SEED = 20
 
 SCHEMA = "doc_id long, held_out boolean, lang_pred string, score double, margin double, rejected boolean"
-_LETTERS = re.compile(r"[^\W\d_]+")
 
 
 def remainder(doc_id: Column, modulus: int) -> Column:
     return F.pmod(F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")), F.lit(modulus))
 
 
+#: What Python calls a word character, without digits and the underscore: letters, and a few signs that are none.
+_SIMPLE = re.compile(r"[^\W\d_]+")
+
+
+@cache
+def _patterns() -> tuple[re.Pattern, re.Pattern]:
+    """Words of a letter and the letters and marks after it, and signs for which the simple pattern differs."""
+    marked, letters, other = [], [], []
+    for c in range(128, sys.maxunicode + 1):
+        kind = unicodedata.category(chr(c))[0]
+        if kind == "L":
+            letters.append(c)
+        elif kind == "M":
+            marked.append(c)
+        elif _SIMPLE.match(chr(c)):
+            other.append(c)
+
+    def ranges(codes: list[int]) -> str:
+        ends = [(c, d) for c, d in zip([None, *codes], [*codes, None]) if c is None or d is None or d != c + 1]  # noqa: B905
+        starts, stops = [d for _, d in ends[:-1]], [c for c, _ in ends[1:]]
+        return "".join(f"\\U{a:08x}-\\U{b:08x}" for a, b in zip(starts, stops, strict=True))
+
+    letter = "a-zA-Z" + ranges(letters)
+    return re.compile(f"[{letter}][{letter}{ranges(marked)}]*"), re.compile(f"[{ranges(marked)}{ranges(other)}]")
+
+
+def words_of(text: str) -> list[str]:
+    if text.isascii():
+        return _SIMPLE.findall(text)
+    words, special = _patterns()
+    return (words if special.search(text) else _SIMPLE).findall(text)
+
+
 def letters_of(text: str) -> bytes:
     """Lower-case words of letters; a word that repeats at once counts once, since it says nothing new."""
-    words = _LETTERS.findall(text.lower())
+    words = words_of(text.lower())
     once = [b for a, b in zip([None, *words], words, strict=False) if a != b]
     return (" " + " ".join(once) + " ").encode() if once else b""
 
@@ -62,14 +103,15 @@ def training_sample(docs: DataFrame, modulus: int = 4, held_out: int = 2) -> Dat
     labelled = docs.where(
         F.col("lang").isNotNull() & F.col("text").isNotNull() & (remainder(F.col("doc_id"), modulus) != held_out)
     )
-    sizes = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    by_lang = labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n"))
+    sizes = {r["lang"]: r["n"] for r in by_lang.orderBy(F.desc("n"), "lang").limit(MAX_LANGS).collect()}
     if not sizes:
         return labelled.select("lang", "text").limit(0)
     # Thin out before ranking, so that the window sees a few thousand rows a language.
     share = F.create_map(*[x for k, n in sizes.items() for x in (F.lit(k), F.lit(4.0 * SAMPLE_DOCS / n))])
-    drawn = F.xxhash64(F.lit(SEED), F.col("doc_id"))
+    drawn = F.xxhash64(F.lit(SEED), F.col("doc_id"), F.col("text"))
     near = labelled.withColumn("_h", drawn).where(F.pmod("_h", F.lit(1_000_000)) < share[F.col("lang")] * 1e6)
-    start = F.lit(1) + F.pmod(F.abs(F.hash("doc_id")), F.greatest(F.lit(1), F.char_length("text") - SAMPLE_CHARS))
+    start = F.lit(1) + F.pmod(F.abs(F.hash("doc_id", "text")), F.greatest(F.lit(1), F.char_length("text") - SAMPLE_CHARS))
     rank = F.row_number().over(W.partitionBy("lang").orderBy("_h", "doc_id"))
     return (
         near.select("lang", "_h", "doc_id", F.substr("text", start, F.lit(SAMPLE_CHARS)).alias("text"))

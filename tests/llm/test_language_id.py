@@ -36,6 +36,82 @@ def test_training_leaves_held_out_documents_alone(spark):
     assert L.train(poisoned) == L.train(docs.select("doc_id", "text", "lang"))
 
 
+def test_words_are_letters_and_their_marks():
+    import unicodedata
+
+    def direct(text):
+        out, open_ = [], False
+        for c in text:
+            kind = unicodedata.category(c)[0]
+            if kind == "L" and open_ or kind == "M" and open_:
+                out[-1] += c
+            elif kind == "L":
+                out.append(c)
+            open_ = kind == "L" or (kind == "M" and open_)
+        return out
+
+    rng = random.Random(4)
+    signs = "abz AZ09_½²ⅷ٣éßñ\u0301\u0915\u093f\u094d日本\U0001d7d8\U00010400\U000e0100-.\n"
+    for _ in range(500):
+        text = "".join(rng.choices(signs, k=rng.randint(0, 20)))
+        assert L.words_of(text) == direct(text)
+    every = " ".join(map(chr, [c for c in range(0x11000) if not 0xD800 <= c < 0xE000]))
+    assert L.words_of(every) == direct(every)
+    model = L.CompressionClassifier({"x": b" alpha beta ", "y": b" gamma delta "})
+    assert all(model.classify(t)[0] == "und" for t in ("½ ²", "\u0301", "12_", "Ⅷ"))
+
+
+def plain_bytes(content, langs, text):
+    """Sizes as the definition has them, one block after the other, with a compressor of its own."""
+    import zstandard as zstd
+
+    letters = L.letters_of(text)
+    out = []
+    for k in langs:
+        params = zstd.ZstdCompressionParameters.from_level(
+            L.LEVEL, write_content_size=0, write_checksum=0, write_dict_id=0, format=zstd.FORMAT_ZSTD1_MAGICLESS
+        )
+        held = zstd.ZstdCompressionDict(content[k], dict_type=zstd.DICT_TYPE_RAWCONTENT)
+        size = lambda b: len(zstd.ZstdCompressor(dict_data=held, compression_params=params).compress(b))  # noqa: B023, E731
+        if len(letters) >= L.SHORT_BYTES:
+            out.append(sum(size(letters[i : i + L.BLOCK_BYTES]) for i in range(0, len(letters), L.BLOCK_BYTES)))
+        else:
+            step = max(1, (len(content[k]) - L.CARRIER_BYTES) // L.CARRIERS)
+            carriers = [content[k][i * step : i * step + L.CARRIER_BYTES] for i in range(L.CARRIERS)]
+            out.append(sum(size(c + letters) - size(c) for c in carriers))
+    return out
+
+
+def test_query_against_plain_sizes_and_labels_on_the_given_table(spark):
+    sf = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    content = L.train(docs)
+    langs = sorted(content)
+    found = {r["doc_id"]: r for r in L.op2_language_id(spark, sf).collect()}
+    rows = docs.collect()
+    assert len(found) == len(rows)
+    right = held = 0
+    for n, r in enumerate(rows):
+        got = found[r["doc_id"]]
+        if not r["text"] or not L.letters_of(r["text"]):
+            assert got["lang_pred"] == "und"
+            continue
+        if n % 5 == 0:
+            sizes = plain_bytes(content, langs, r["text"])
+            assert got["lang_pred"] == langs[sizes.index(min(sizes))]
+        if got["held_out"] and r["lang"] is not None:
+            held += 1
+            right += got["lang_pred"] == r["lang"]
+    assert held > 100 and right >= 0.97 * held
+
+
+def test_repeated_and_null_ids_are_all_read(spark):
+    docs = corpus(spark, 20).selectExpr("CAST(NULL AS LONG) AS doc_id", "text", "lang", "text AS lang_pred", "1 AS score")
+    assert sorted(L.train(docs)) == sorted(SYLLABLES)
+    found = L.identify(docs.unionByName(docs), L.train(docs))
+    assert found.count() == 120 and found.columns[0] == "doc_id"
+
+
 def test_odd_rows(spark):
     docs = odd_docs(spark)
     content = L.train(corpus(spark, 20))
