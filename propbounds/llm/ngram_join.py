@@ -16,8 +16,10 @@ steps, none of which lists all pairs of a group:
    once. A subtree is left when the rest of the visitor or of the tree below is too short for
    the overlap needed, and when all of it already belongs to the visitor's component.
 
-Equal sets are one class from the start. Cells beyond ``BLOCK_SHINGLES`` are dealt out as pairs of
-blocks. Links give components; a component's id is its smallest document.
+Equal sets are one class from the start. Cells beyond ``BLOCK_SHINGLES`` or ``BLOCK_DOCS`` are cut into
+bands of sizes and dealt out as pairs of blocks. Links give components; a component's id is its smallest
+document. Shingles are told apart by 64-bit hashes: two of ``n`` different ones share one with chance
+``n / 2**64`` each, so a result is exact but for that chance.
 
 Defined results: null texts and texts without words have empty sets, are linked with nothing
 and are their own component; a text of one to four words has its whole sequence as its only
@@ -30,6 +32,7 @@ stays.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -49,10 +52,11 @@ PERCENT = 80
 #: sampled part of the hash range.
 SHORT = 64
 SAMPLED = 0.3
-#: Shingles aimed at in a shard of counts, and most shingles of a block of a cell.
+#: Shingles aimed at in a shard of counts, and most shingles and documents of a block of a cell.
 SHARD_KEYS = 1_000_000
 MIN_SHARDS = 64
-BLOCK_SHINGLES = 2_000_000
+BLOCK_SHINGLES = 250_000
+BLOCK_DOCS = 400
 #: Up to so many ids of open documents are broadcast to the scan of their texts; more are joined by shuffle.
 BROADCAST_IDS = 2_000_000
 
@@ -335,7 +339,8 @@ class _Tree(PrefixTree):
 def join_sets(sets: list[np.ndarray], left: np.ndarray | None = None, percent: int = PERCENT) -> list[tuple[int, int]]:
     """Edges of a forest over positions of ``sets`` whose trees are the linked components.
 
-    With ``left`` (a mask) only pairs of one set inside and one outside it are compared.
+    With ``left`` (a mask) sets outside of it are compared with those inside, not with each other. Those
+    inside are joined first, so that a tree knows what belongs together and is not searched further.
     """
     parent = list(range(len(sets)))
     edges: list[tuple[int, int]] = []
@@ -363,8 +368,7 @@ def join_sets(sets: list[np.ndarray], left: np.ndarray | None = None, percent: i
     tree.sizes = [len(s) for s in sets]
     for k in order if left is None else [k for k in order if left[k]]:
         path = np.sort(ranks[bounds[k] : bounds[k + 1]]).tolist()
-        if left is None:
-            tree.links(k, path, union)
+        tree.links(k, path, union)
         tree.insert(k, path)
     if left is not None:
         for k in order:
@@ -383,40 +387,62 @@ def _cells(sets: DataFrame) -> DataFrame:
     )
 
 
-def _link_cells(sets: DataFrame, percent: int) -> DataFrame:
-    """Step 3: forest edges ``(a, b)`` between class representatives."""
-    members = sets.select("rep", "n", "tokens").join(_cells(sets), "rep")
-    sizes = members.groupBy("cell").agg(F.sum("n").alias("total"))
-    blocks = F.ceil(F.col("total") / BLOCK_SHINGLES).cast("int")
-    total = sizes.agg(F.sum("total")).first()[0] or 0
-    rooms = max(MIN_SHARDS, -(-total // BLOCK_SHINGLES) * 4)
-    dealt = members.join(sizes.select("cell", blocks.alias("nb")), "cell").withColumn(
+def _blocks(members: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """Members of cells that fit into one task, and those of larger ones dealt out as pairs of blocks.
+
+    Partners differ in size by ``100 / percent`` at most, so a larger cell is cut into bands of sizes of
+    which only neighbours can meet, and every band into blocks by hash. A pair of blocks of one
+    band, or of a band and the next, is a task of bounded size.
+    """
+    sizes = members.groupBy("cell").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("docs"))
+    fits = (F.col("total") <= BLOCK_SHINGLES) & (F.col("docs") <= BLOCK_DOCS)
+    dealt = members.join(sizes.select("cell", fits.alias("fits")), "cell")
+    band = F.floor(F.log(F.col("n").cast("double")) / F.lit(math.log(100 / percent) * (1 + 1e-9))) if percent < 100 else F.col("n")
+    large = dealt.where("not fits").drop("fits").withColumn("band", band.cast("long"))
+    count = F.greatest(F.ceil(F.sum("n") / BLOCK_SHINGLES), F.ceil(F.count(F.lit(1)) / BLOCK_DOCS)).cast("int")
+    own = stored(large.groupBy("cell", "band").agg(count.alias("nb")), "bands")
+    beside = lambda d, name: own.select("cell", (F.col("band") + d).alias("band"), F.col("nb").alias(name))
+    known = own.join(beside(1, "below"), ["cell", "band"], "left").join(beside(-1, "above"), ["cell", "band"], "left")
+    placed = large.join(known.fillna(0, ["below", "above"]), ["cell", "band"]).withColumn(
         "block", F.pmod(F.xxhash64("rep"), F.col("nb")).cast("int")
     )
-    room = F.pmod(F.xxhash64("cell"), F.lit(rooms)).cast("long")
-    small = dealt.where("nb = 1").select(
-        F.lit(-1).cast("long").alias("big"), room.alias("i"), F.lit(0).alias("j"), "cell", F.lit(0).alias("block"), "rep", "tokens"
+    # (lower band, its block, upper band, its block, whether this row is on the first side)
+    pairs = F.expr(
+        """flatten(array(
+          transform(sequence(0, nb - 1), o -> named_struct('b', band, 'i', least(o, block), 'c', band, 'j', greatest(o, block), 'first', block <= o)),
+          if(above = 0, array(), transform(sequence(0, above - 1), o -> named_struct('b', band, 'i', block, 'c', band + 1, 'j', o, 'first', true))),
+          if(below = 0, array(), transform(sequence(0, below - 1), o -> named_struct('b', band - 1, 'i', o, 'c', band, 'j', block, 'first', false)))
+        ))"""
     )
-    pairs = F.expr("transform(sequence(0, nb - 1), o -> named_struct('i', least(o, block), 'j', greatest(o, block)))")
-    large = (
-        dealt.where("nb > 1")
-        .withColumn("p", F.explode(pairs))
-        .select(F.col("cell").alias("big"), F.col("p.i").cast("long").alias("i"), F.col("p.j").alias("j"), "cell", "block", "rep", "tokens")
+    return dealt.where("fits").drop("fits"), placed.withColumn("p", F.explode(pairs))
+
+
+def _link_cells(sets: DataFrame, percent: int) -> DataFrame:
+    """Step 3: forest edges ``(a, b)`` between class representatives."""
+    members = stored(sets.select("rep", "n", "tokens").join(_cells(sets), "rep"), "members")
+    total = members.agg(F.sum("n")).first()[0] or 0
+    rooms = max(MIN_SHARDS, -(-total // BLOCK_SHINGLES) * 4)
+    whole, paired = _blocks(members, percent)
+    none = F.lit(0).cast("long")
+    small = whole.select(
+        F.lit(False).alias("paired"), F.pmod(F.xxhash64("cell"), F.lit(rooms)).cast("long").alias("room"),
+        none.alias("b"), F.lit(0).alias("i"), none.alias("c"), F.lit(0).alias("j"), "cell", F.lit(True).alias("first"), "rep", "tokens",
+    )
+    large = paired.select(
+        F.lit(True).alias("paired"), F.col("cell").alias("room"), "p.b", "p.i", "p.c", "p.j", "cell", "p.first", "rep", "tokens"
     )
 
     def link(pdf: pd.DataFrame) -> pd.DataFrame:
-        i, j = int(pdf["i"].iloc[0]), int(pdf["j"].iloc[0])
-        across = int(pdf["big"].iloc[0]) >= 0 and i != j
+        across = bool(pdf["paired"].iloc[0]) and (pdf["b"].iloc[0], pdf["i"].iloc[0]) != (pdf["c"].iloc[0], pdf["j"].iloc[0])
         found = []
         for _, own in pdf.groupby("cell", sort=False):
             reps = own["rep"].to_numpy(np.int64)
             sets = [np.frombuffer(b, np.uint64) for b in own["tokens"]]
-            left = (own["block"].to_numpy() == i) if across else None
+            left = own["first"].to_numpy(bool) if across else None
             found += [(reps[x], reps[y]) for x, y in join_sets(sets, left, percent)]
         return pd.DataFrame(found, columns=["a", "b"])
 
-    both = small.unionByName(large)
-    return both.groupBy("big", "i", "j").applyInPandas(link, "a long, b long")
+    return small.unionByName(large).groupBy("paired", "room", "b", "i", "c", "j").applyInPandas(link, "a long, b long")
 
 
 def _join_with_ids(slim: DataFrame, words: int, percent: int, same: DataFrame | None = None) -> DataFrame:

@@ -59,6 +59,7 @@ def test_matches_brute_force(spark, monkeypatch):
         got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in J.similar_documents(docs).collect()}
         assert got == {i: (len(s), want[i]) for i, s in sets_of(given_texts).items()}
         monkeypatch.setattr(J, "BLOCK_SHINGLES", 300)  # the same by pairs of blocks
+        monkeypatch.setattr(J, "BLOCK_DOCS", 3)
 
 
 def test_stage_keeps_one_of_each_component(spark):
