@@ -1,22 +1,29 @@
 """Near-duplicate embeddings by product quantisation.
 
 An index of coarse inverted lists is trained on a bounded sample; every vector, whatever its
-label, goes to its nearest list, and its residual is coded by subspaces. As a query a vector
-probes its nearest lists: a table of its inner products with all subspace codewords gives
-the approximate cosine of each member by look-ups. The length of what the code misses is
-kept with each member, so the approximate cosine has a proven error and no pair above the
-threshold is lost inside a probed list; survivors are reranked by exact cosine in double
-precision. Pairs are lost only where neither vector probes the other's list.
+label, goes to its nearest list, and its residual is coded by subspaces, once. There are about
+twice as many lists as the root of the number of vectors: beyond ``MAX_CENTRES`` of them a list is
+a centre together with one of a second set of centres for what the first ones leave.
+
+As a query a vector probes its nearest lists: a table of its inner products with all subspace
+codewords gives the approximate cosine of each member by look-ups in its code. The length of
+what the code misses is kept with each member, so the approximate cosine has a proven error
+and no pair above the threshold is lost inside a probed list; survivors are reranked by exact
+cosine in double precision. Of the ``PROBES`` nearest lists those are left out that cannot hold a
+partner, since the plane between two centres is farther away than partners are. So pairs are
+lost only where neither vector probes the other's list for want of probes.
 
 Links are counted, not listed: a list gives each vector the number of its links there and
 a local root, so a group of many copies costs rows in proportion to its members. A pair seen
 from one side only is credited to both, hence counts are symmetric. Equal vectors are
 searched once with their number. Lists with many members or many visitors are dealt out in
-blocks of bounded size.
+blocks of bounded size. Vectors travel as they came (four bytes a component where they are floats).
 
 Defined results: vectors that are null, zero, or hold null or non-finite components have no
 links and are their own component; vectors are compared with those of the same length only;
-rows are expected to have distinct non-null ``vec_id``; an empty table gives an empty result.
+rows that repeat, with or without the same ``vec_id``, are vectors of their own; a null ``vec_id``
+takes part, and a component has the smallest id that is not null, or null; other columns are
+not read; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -37,24 +44,18 @@ TRAIN_VECTORS = 20_000
 SUBSPACES = 8
 CODEWORDS = 256
 PROBES = 24
-#: Lists: about twice the root of the number of vectors, between these bounds.
-MIN_LISTS, MAX_LISTS = 16, 4096
+#: Fewest lists, and most centres of either level.
+MIN_LISTS, MAX_CENTRES = 16, 4096
 #: Most members, and most visitors, of a block of a list (on average; blocks are dealt by hash).
 BLOCK = 3000
 SEED = 9
 
 
-def usable(vector) -> np.ndarray | None:
-    if vector is None:
-        return None
-    x = np.asarray([np.nan if v is None else v for v in vector], np.float64)
-    if not len(x) or not np.isfinite(x).all():
-        return None
-    scale = np.abs(x).max()
-    if scale == 0:
-        return None
-    x = x / scale
-    return x / np.sqrt(x @ x)
+def unit(x: np.ndarray) -> np.ndarray:
+    """Rows scaled to length one; scaling by the largest component first keeps squares in range."""
+    x = x.astype(np.float64)
+    x = x / np.abs(x).max(axis=1, keepdims=True)
+    return x / np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]
 
 
 def kmeans(x: np.ndarray, k: int, rng: np.random.Generator, rounds: int = 12) -> np.ndarray:
@@ -79,19 +80,61 @@ class Index:
 
     def __init__(self, sample: np.ndarray, n: int):
         rng = np.random.default_rng(SEED)
-        lists = int(min(MAX_LISTS, max(MIN_LISTS, 2 * np.sqrt(n))))
-        self.centres = kmeans(sample, lists, rng)
-        residual = sample - self.centres[self.nearest(sample, 1)[:, 0]]
+        lists = int(max(MIN_LISTS, 2 * np.sqrt(n)))
+        self.centres = kmeans(sample, min(lists, MAX_CENTRES), rng)
+        self.fine = np.zeros((1, sample.shape[1]))
+        if lists > MAX_CENTRES:
+            left = sample - self.centres[self._order(sample, self.centres, 1)[:, 0]]
+            self.fine = kmeans(left, min(MAX_CENTRES, -(-lists // MAX_CENTRES)), rng)
+        residual = sample - self.centre(self.nearest(sample, 1)[:, 0])
         self.cuts = np.linspace(0, sample.shape[1], min(SUBSPACES, sample.shape[1]) + 1).astype(int)
         self.books = [kmeans(residual[:, a:b], CODEWORDS, rng) for a, b in zip(self.cuts, self.cuts[1:], strict=False)]
 
-    def nearest(self, x: np.ndarray, k: int) -> np.ndarray:
-        k = min(k, len(self.centres))
-        away = 0.5 * (self.centres**2).sum(1) - x @ self.centres.T
+    @staticmethod
+    def _order(x: np.ndarray, centres: np.ndarray, k: int) -> np.ndarray:
+        """The ``k`` nearest centres, nearest first."""
+        k = min(k, len(centres))
+        away = 0.5 * (centres**2).sum(1) - x @ centres.T
         part = np.argpartition(away, k - 1, axis=1)[:, :k] if k < away.shape[1] else np.tile(np.arange(k), (len(x), 1))
         order = np.argsort(np.take_along_axis(away, part, 1), axis=1, kind="stable")
         return np.take_along_axis(part, order, 1)
 
+    def centre(self, lists) -> np.ndarray:
+        return self.centres[lists // len(self.fine)] + self.fine[lists % len(self.fine)]
+
+    def nearest(self, x: np.ndarray, k: int) -> np.ndarray:
+        """The ``k`` nearest lists; the first is the vector's own."""
+        coarse = self._order(x, self.centres, k)
+        m = len(self.fine)
+        if m == 1:
+            return coarse
+        # A vector's own list is the nearest part of its nearest centre; others are ranked by what is left.
+        ids, away = [], []
+        for c in coarse[:, : max(1, min(k, 8))].T:
+            left = x - self.centres[c]
+            parts = self._order(left, self.fine, k)
+            ids.append(c[:, None] * m + parts)
+            away.append(((left[:, None, :] - self.fine[parts]) ** 2).sum(2))
+        ids, away = np.concatenate(ids, 1), np.concatenate(away, 1)
+        away[:, 0] = -1.0
+        return np.take_along_axis(ids, np.argsort(away, axis=1, kind="stable")[:, :k], 1)
+
+    def probes(self, x: np.ndarray, k: int, threshold: float) -> np.ndarray:
+        """The lists to search, the own one first; -1 where a list cannot hold a partner."""
+        out = np.full((len(x), k), -1, np.int64)
+        near = self.nearest(x, k)
+        out[:, : near.shape[1]] = near
+        if len(self.fine) == 1:
+            reach = np.sqrt(2.0 - 2.0 * threshold) + 1e-9
+            for a in range(0, len(x), 1024):
+                own = self.centres[near[a : a + 1024, :1]]
+                other = self.centres[near[a : a + 1024]]
+                part = x[a : a + 1024, None, :]
+                beyond = ((part - other) ** 2).sum(2) - ((part - own) ** 2).sum(2)
+                apart = np.sqrt(((other - own) ** 2).sum(2))
+                out[a : a + 1024, : near.shape[1]][beyond > 2.0 * reach * apart + 1e-9] = -1
+        return out
+
     def code(self, residual: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Codes and the length of what they miss."""
         codes = np.empty((len(residual), len(self.books)), np.uint8)
@@ -137,44 +180,48 @@ class _Forest:
                 parent[max(x, y)] = min(x, y)
 
 
-def search_block(index: Index, here: int, base: pd.DataFrame, visitors: pd.DataFrame, threshold: float):
+def search_block(index: Index, here: int, base: pd.DataFrame, visitors: pd.DataFrame, threshold: float, dtype: str):
     """Links between members of one list and vectors that probe it.
 
-    Gives ``(vec_id, links, root)`` for every vector with a link; ``links`` counts vectors.
+    Gives ``(rep, links, root)`` for every vector with a link; ``links`` counts vectors.
     """
     ids = np.concatenate([base["rep"].to_numpy(np.int64), visitors["rep"].to_numpy(np.int64)])
     unique, node = np.unique(ids, return_inverse=True)
     nb = len(base)
-    y = np.frombuffer(b"".join(base["vec"]), np.float64).reshape(nb, -1)
-    q_all = np.frombuffer(b"".join(visitors["vec"]), np.float64).reshape(len(visitors), -1)
-    codes, missed = index.code(y - index.centres[here])
+    y = unit(np.frombuffer(b"".join(base["raw"]), dtype).reshape(nb, -1))
+    q_all = unit(np.frombuffer(b"".join(visitors["raw"]), dtype).reshape(len(visitors), -1))
+    codes = np.frombuffer(b"".join(base["code"]), np.uint8).reshape(nb, -1)
+    missed = base["missed"].to_numpy(np.float64)
     weight_b, weight_q = base["n"].to_numpy(np.int64), visitors["n"].to_numpy(np.int64)
     home = visitors["home"].to_numpy(np.int64)
     probes = np.stack(base["probes"].to_numpy())
+    centre = index.centre(here)
     links = np.zeros(len(unique), np.int64)
     forest = _Forest(len(unique))
     step = max(1, 4_000_000 // max(nb, 1))
     for a in range(0, len(q_all), step):
         q = q_all[a : a + step]
-        near = np.repeat((q @ index.centres[here])[:, None], nb, 1)
+        near = np.repeat((q @ centre)[:, None], nb, 1)
         for m, t in enumerate(index.tables(q)):
             near += t[:, codes[:, m]]
         qi, bi = np.nonzero(near >= threshold - missed - 1e-9)
-        exact = np.einsum("ij,ij->i", q[qi], y[bi])
-        real = (exact >= threshold) & (node[nb + a + qi] != node[bi])
-        qi, bi = qi[real] + a, bi[real]
-        np.add.at(links, node[nb + qi], weight_b[bi])
-        # A member that does not probe the visitor's list would never count this link.
-        unseen = ~(probes[bi] == home[qi][:, None]).any(axis=1)
-        np.add.at(links, node[bi[unseen]], weight_q[qi[unseen]])
-        forest.join(node[nb + qi], node[bi])
+        for c in range(0, len(qi), 1_000_000):
+            x, z = qi[c : c + 1_000_000], bi[c : c + 1_000_000]
+            exact = np.einsum("ij,ij->i", q[x], y[z])
+            real = (exact >= threshold) & (node[nb + a + x] != node[z])
+            x, z = x[real] + a, z[real]
+            np.add.at(links, node[nb + x], weight_b[z])
+            # A member that does not probe the visitor's list would never count this link.
+            unseen = ~(probes[z] == home[x][:, None]).any(axis=1)
+            np.add.at(links, node[z[unseen]], weight_q[x[unseen]])
+            forest.join(node[nb + x], node[z])
     roots = forest.roots()
     told = (links > 0) | (roots != np.arange(len(unique)))
     told |= np.isin(np.arange(len(unique)), roots[told])
     return unique[told], links[told], unique[roots[told]]
 
 
-def _linked(classes: DataFrame, dim: int, threshold: float, probes: int) -> DataFrame:
+def _linked(classes: DataFrame, dim: int, dtype: str, threshold: float, probes: int) -> DataFrame:
     """``(rep, links, root)`` parts for the classes of one vector length."""
     spark = classes.sparkSession
     n = classes.count()
@@ -182,65 +229,54 @@ def _linked(classes: DataFrame, dim: int, threshold: float, probes: int) -> Data
         classes.where(F.pmod(F.xxhash64(F.lit(SEED), F.col("rep")), F.lit(1_000_000)) < F.lit(1.5e6 * TRAIN_VECTORS / max(n, 1)))
         .orderBy(F.xxhash64(F.lit(SEED), F.col("rep")))
         .limit(TRAIN_VECTORS)
-        .select("vec")
+        .select("raw")
         .toPandas()
     )
-    sample = np.frombuffer(b"".join(map(bytes, rows["vec"])), np.float64).reshape(-1, dim)
+    sample = unit(np.frombuffer(b"".join(map(bytes, rows["raw"])), dtype).reshape(-1, dim))
     index = spark.sparkContext.broadcast(Index(sample, n))
 
     def assign(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            x = np.frombuffer(b"".join(pdf["vec"]), np.float64).reshape(len(pdf), -1)
-            pdf["probes"] = list(index.value.nearest(x, probes).astype(np.int32))
+            x = unit(np.frombuffer(b"".join(pdf["raw"]), dtype).reshape(len(pdf), -1))
+            lists = index.value.probes(x, probes, threshold)
+            codes, missed = index.value.code(x - index.value.centre(lists[:, 0]))
+            pdf["probes"], pdf["code"], pdf["missed"] = list(lists.astype(np.int32)), [c.tobytes() for c in codes], missed
             yield pdf
 
     assigned = stored(
-        classes.select("rep", "n", "vec").mapInPandas(assign, "rep long, n long, vec binary, probes array<int>"), "vectors"
+        classes.select("rep", "n", "raw").mapInPandas(assign, "rep long, n long, raw binary, probes array<int>, code binary, missed double"),
+        "vectors",
     ).withColumn("home", F.get("probes", 0))
-    members = {r["home"]: r["c"] for r in assigned.groupBy("home").agg(F.count(F.lit(1)).alias("c")).collect()}
-    visits = {
-        r["list"]: r["c"]
-        for r in assigned.select(F.explode("probes").alias("list")).groupBy("list").agg(F.count(F.lit(1)).alias("c")).collect()
-    }
-    # Blocks by list; both tables have a row for each list at most.
-    cut = {k: (-(-members.get(k, 0) // BLOCK), -(-v // BLOCK)) for k, v in visits.items()}
-    many = {k: v for k, v in cut.items() if v != (1, 1) and v[0]}
-    empty = [k for k, v in cut.items() if not v[0]]
-    default = F.struct(F.lit(1).alias("b"), F.lit(1).alias("v"))
-
-    def blocks(of):
-        if not many:
-            return default
-        known = F.create_map(
-            *[x for k, (b, v) in many.items() for x in (F.lit(k), F.struct(F.lit(b).alias("b"), F.lit(v).alias("v")))]
-        )
-        return F.coalesce(known[of], default)
-
+    visiting = assigned.withColumn("list", F.explode(F.array_distinct("probes"))).where("list >= 0")
+    cut = lambda name: F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias(name)
+    # A row for each list with members; their number grows with the root of the vectors.
+    cuts = stored(
+        assigned.groupBy(F.col("home").alias("list")).agg(cut("b")).join(visiting.groupBy("list").agg(cut("v")), "list"), "blocks"
+    )
     part = F.xxhash64(F.lit(SEED + 1), F.col("rep"))
     base = (
         assigned.withColumn("list", F.col("home"))
-        .withColumn("_c", blocks(F.col("list")))
-        .withColumn("bb", F.pmod(part, F.col("_c.b")).cast("int"))
-        .withColumn("vb", F.explode(F.sequence(F.lit(0), F.col("_c.v") - 1)))
-        .select("list", "bb", "vb", F.lit(True).alias("member"), "rep", "n", "vec", "home", "probes")
+        .join(cuts, "list")
+        .withColumn("bb", F.pmod(part, F.col("b")).cast("int"))
+        .withColumn("vb", F.explode(F.sequence(F.lit(0), F.col("v") - 1)))
+        .select("list", "bb", "vb", F.lit(True).alias("member"), "rep", "n", "raw", "home", "probes", "code", "missed")
     )
     asking = (
-        assigned.withColumn("list", F.explode("probes"))
-        .where(~F.col("list").isin(empty) if empty else F.lit(True))
-        .withColumn("_c", blocks(F.col("list")))
-        .withColumn("vb", F.pmod(part, F.col("_c.v")).cast("int"))
-        .withColumn("bb", F.explode(F.sequence(F.lit(0), F.col("_c.b") - 1)))
+        visiting.join(cuts, "list")
+        .withColumn("vb", F.pmod(part, F.col("v")).cast("int"))
+        .withColumn("bb", F.explode(F.sequence(F.lit(0), F.col("b") - 1)))
         .select(
-            "list", "bb", "vb", F.lit(False).alias("member"), "rep", "n", "vec", "home", F.lit(None).cast("array<int>").alias("probes")
+            "list", "bb", "vb", F.lit(False).alias("member"), "rep", "n", "raw", "home", F.lit(None).cast("array<int>").alias("probes"),
+            F.lit(None).cast("binary").alias("code"), F.lit(None).cast("double").alias("missed"),
         )
-    )
+    )
 
     def search(pdf: pd.DataFrame) -> pd.DataFrame:
         here = int(pdf["list"].iloc[0])
         mask = pdf["member"].to_numpy(bool)
         if not mask.any() or mask.all():
             return pd.DataFrame({"rep": [], "links": [], "root": []})
-        ids, links, roots = search_block(index.value, here, pdf[mask], pdf[~mask], threshold)
+        ids, links, roots = search_block(index.value, here, pdf[mask], pdf[~mask], threshold, dtype)
         return pd.DataFrame({"rep": ids, "links": links, "root": roots})
 
     both = base.unionByName(asking)
@@ -249,52 +285,60 @@ def _linked(classes: DataFrame, dim: int, threshold: float, probes: int) -> Data
 
 def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, probes: int = PROBES) -> DataFrame:
     """``vectors(vec_id, embedding)`` → ``vec_id, n_links, component_id, kept``."""
+    kind = vectors.schema["embedding"].dataType.elementType.simpleString()
+    dtype = "<f4" if kind == "float" else "<f8"
 
     def normal(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            x = [usable(v) for v in pdf["embedding"]]
-            yield pd.DataFrame(
-                {
-                    "vec_id": pdf["vec_id"],
-                    "dim": pd.array([None if v is None else len(v) for v in x], dtype="Int32"),
-                    "vec": [None if v is None else v.tobytes() for v in x],
-                }
-            )
-
+            raw = [np.asarray(v, dtype) for v in pdf["embedding"]]  # only usable vectors come here
+            same = pd.Series(raw).groupby(pdf["dim"].to_numpy(), sort=False)
+            vec = pd.Series([b""] * len(pdf), dtype=object)
+            for _, own in same:
+                vec.loc[own.index] = [v.tobytes() for v in unit(np.stack(own.to_list()))]
+            yield pd.DataFrame({"vec_id": pdf["vec_id"], "dim": pdf["dim"], "vec": vec, "raw": [v.tobytes() for v in raw]})
+
+    own = F.col("embedding")
+    sound = F.forall(own, lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf"))) & F.exists(own, lambda v: v != 0)
+    usable = F.coalesce(sound, F.lit(False))
+    slim = vectors.select(F.col("vec_id").cast("long"), own.cast("array<double>" if dtype == "<f8" else "array<float>"))
     ready = stored(
-        vectors.select(F.col("vec_id").cast("long"), "embedding").mapInPandas(normal, "vec_id long, dim int, vec binary"),
+        slim.where(usable)
+        .select("vec_id", F.size("embedding").alias("dim"), "embedding")
+        .mapInPandas(normal, "vec_id long, dim int, vec binary, raw binary"),
         "normal",
     )
+    alone = slim.where(~usable).select(
+        "vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept")
+    )
+    # A class of equal vectors has a number of its own, since ids may be null or repeat.
     classes = stored(
-        ready.where("dim is not null").groupBy("vec", "dim").agg(F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("n")),
+        ready.groupBy("vec", "dim")
+        .agg(F.min("vec_id").alias("least"), F.count(F.lit(1)).alias("n"), F.min("raw").alias("raw"))
+        .withColumn("rep", F.monotonically_increasing_id()),
         "classes",
     )
     dims = [r["dim"] for r in classes.select("dim").distinct().orderBy("dim").collect()]
     parts = None
     for dim in dims:
-        found = _linked(classes.where(F.col("dim") == dim), dim, threshold, probes)
+        found = _linked(classes.where(F.col("dim") == dim), dim, dtype, threshold, probes)
         parts = found if parts is None else parts.unionByName(found)
     if parts is None:
-        return ready.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
+        return alone
     parts = stored(parts, "links")
     counted = parts.groupBy("rep").agg(F.sum("links").alias("links"))
     component = star_components(parts.select(F.col("rep").alias("a"), F.col("root").alias("b")))
-    by_class = (
-        classes.join(counted, "rep", "left")
+    told = (
+        classes.select("vec", "dim", "rep", "n", "least")
+        .join(counted, "rep", "left")
         .join(component.select(F.col("member").alias("rep"), F.col("rep").alias("root")), "rep", "left")
-        .select(
-            "vec",
-            "dim",
-            (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("links"),
-            F.coalesce("root", "rep").alias("root"),
-        )
+        .withColumn("root", F.coalesce("root", "rep"))
     )
-    out = ready.join(by_class, ["vec", "dim"], "left").select(
-        "vec_id",
-        F.coalesce("links", F.lit(0)).cast("long").alias("n_links"),
-        F.coalesce("root", "vec_id").alias("component_id"),
+    names = told.groupBy("root").agg(F.min("least").alias("component_id"))
+    by_class = told.join(names, "root").select("vec", "dim", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), "component_id")
+    linked = ready.select("vec_id", "vec", "dim").join(by_class, ["vec", "dim"]).select(
+        "vec_id", F.col("n_links").cast("long").alias("n_links"), "component_id", F.col("vec_id").eqNullSafe(F.col("component_id")).alias("kept")
     )
-    return out.withColumn("kept", F.col("vec_id") == F.col("component_id"))
+    return linked.unionByName(alone)
 
 
 def op9_embedding_dedup(spark, sf_dir: str) -> DataFrame:
