@@ -395,8 +395,11 @@ def _blocks(members: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
     band, or of a band and the next, is a task of bounded size.
     """
     sizes = members.groupBy("cell").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("docs"))
-    fits = (F.col("total") <= BLOCK_SHINGLES) & (F.col("docs") <= BLOCK_DOCS)
-    dealt = members.join(sizes.select("cell", fits.alias("fits")), "cell")
+    # Only larger cells are written, a row for each, so members meet a table of known size.
+    larger = stored(
+        sizes.where((F.col("total") > BLOCK_SHINGLES) | (F.col("docs") > BLOCK_DOCS)).select("cell", F.lit(False).alias("fits")), "larger"
+    )
+    dealt = members.join(larger, "cell", "left").withColumn("fits", F.coalesce("fits", F.lit(True)))
     band = F.floor(F.log(F.col("n").cast("double")) / F.lit(math.log(100 / percent) * (1 + 1e-9))) if percent < 100 else F.col("n")
     large = dealt.where("not fits").drop("fits").withColumn("band", band.cast("long"))
     count = F.greatest(F.ceil(F.sum("n") / BLOCK_SHINGLES), F.ceil(F.count(F.lit(1)) / BLOCK_DOCS)).cast("int")
