@@ -16,7 +16,7 @@ from propbounds.operators import cardinality
 from propbounds.operators.equality import axioms, cliques
 from propbounds.operators.kb import KnowledgeBase
 from propbounds.operators.normalise import as_set, normalise
-from propbounds.operators.outliers import Boxplot, summarise
+from propbounds.operators.outliers import Boxplot, NoFilter, summarise
 from propbounds.plans.scratch import stored
 
 BOUNDS = ["type", "properties", "lower", "upper", "status", "rule", "support", "inliers", "outliers_below", "outliers_above", "lo", "hi"]
@@ -51,6 +51,27 @@ def bounds_from(histo: DataFrame, summary: DataFrame, rule_name: str = "boxplot"
     )
 
 
+def unfiltered(histo: DataFrame, open_upper: str | tuple[str, int] = "never") -> DataFrame:
+    """Bounds of all counts: one aggregate, without the statistics that a rule would need."""
+    none = F.lit(None).cast("double")
+    found = histo.groupBy("type", "p").agg(
+        F.min("v").alias("lower"), F.max("v").alias("upper"), F.sum("freq").alias("support"), F.lit(0).cast("long").alias("outliers_above")
+    )
+    return found.select(
+        "type", F.array("p").alias("properties"), "lower",
+        F.when(_is_open(open_upper), F.lit(None)).otherwise(F.col("upper")).alias("upper"),
+        F.lit("pattern").alias("status"), F.lit(NoFilter.name).alias("rule"), "support", F.col("support").alias("inliers"),
+        F.lit(0).cast("long").alias("outliers_below"), "outliers_above", none.alias("lo"), none.alias("hi"),
+    )
+
+
+def filtered(histo: DataFrame, rule=Boxplot(), open_upper: str | tuple[str, int] = "never") -> DataFrame:  # noqa: B008
+    """Bounds of a histogram under a rule."""
+    if isinstance(rule, NoFilter):
+        return unfiltered(histo, open_upper)
+    return bounds_from(histo, summarise(histo, rule), rule.name, open_upper)
+
+
 def _is_open(policy: str | tuple[str, int]) -> Column:
     """When the upper end counts as unknown: never, if anything lay above it, or with little support."""
     if policy == "never":
@@ -75,19 +96,13 @@ def prepared(
         return kb.with_triples(as_set(kb.triples.where(~F.col("p").isin(*kb.equality)), hub_salts)), None
     if assumption != "una2":
         raise ValueError(f"unknown assumption {assumption!r}")
-    pairs = stored(axioms(kb), "axioms") if _may_state(kb) else None
+    pairs = stored(axioms(kb), "axioms") if kb.may_state_equality else None
     if pairs is None or not pairs.limit(1).count():
         return prepared(kb, "una", hub_salts=hub_salts)[0], None  # both joins fall away
     groups = stored(cliques(pairs, method), "cliques")
     return normalise(kb, groups, method=method, hub_salts=hub_salts), groups
 
 
-def _may_state(kb: KnowledgeBase) -> bool:
-    """False if the plan itself shows that no triple can carry an equality predicate."""
-    plan = kb.triples.where(F.col("p").isin(*kb.equality))._jdf.queryExecution().optimizedPlan()
-    return "LocalRelation <empty>" not in plan.toString().splitlines()[0]
-
-
 def mined_histogram(
     kb: KnowledgeBase, context: str | Sequence[str] | None = (), *, assumption="una2", typing="clique", domain="typed",
     zero_fill=False, structural=False, method="auto", hub_salts=1,
@@ -110,11 +125,11 @@ def mine(
     zero_fill=False, outliers=Boxplot(), open_upper="never", structural=False, method="auto", hub_salts=1,  # noqa: B008
 ) -> DataFrame:
     """Bounds of every property: of one type, several, all (the default), or unqualified (None)."""
-    counts, histo = mined_histogram(
+    _, histo = mined_histogram(
         kb, context, assumption=assumption, typing=typing, domain=domain, zero_fill=zero_fill, structural=structural, method=method,
         hub_salts=hub_salts,
     )
-    return bounds_from(histo, summarise(histo, outliers, counts), outliers.name, open_upper)
+    return filtered(histo, outliers, open_upper)
 
 
 def mine_set(
@@ -132,7 +147,7 @@ def mine_set(
         histo = cardinality.histogram(cardinality.count_values(g, type_))
         if zero_fill:
             histo = cardinality.zero_histogram(histo, cardinality.typed_entities(g, type_))
-        single = bounds_from(histo, summarise(histo, outliers), outliers.name)
+        single = filtered(histo, outliers)
         return single.groupBy("type").agg(
             F.sort_array(F.flatten(F.collect_list("properties"))).alias("properties"),
             F.min("lower").alias("lower"),
@@ -145,7 +160,7 @@ def mine_set(
     histo = cardinality.histogram(per_entity)
     if zero_fill:
         histo = cardinality.zero_histogram(histo, cardinality.typed_entities(g, type_))
-    found = bounds_from(histo, summarise(histo, outliers), outliers.name)
+    found = filtered(histo, outliers)
     names = F.array(*[F.lit(p) for p in sorted(properties)])
     return found.select("type", names.alias("properties"), "lower", "upper", "support")
 
@@ -154,7 +169,7 @@ def compare_rules(histo: DataFrame, rules: Sequence) -> DataFrame:
     """The bounds that several rules give on one histogram."""
     out = None
     for rule in rules:
-        one = bounds_from(histo, summarise(histo, rule), rule.name)
+        one = filtered(histo, rule)
         out = one if out is None else out.unionByName(one)
     return out
 

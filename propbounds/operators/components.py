@@ -12,15 +12,24 @@ from pyspark.sql import functions as F
 
 from propbounds.plans.scratch import Rounds, stored
 
+#: Rounds grow with the logarithm of a component; more than this many mean that something is wrong.
 MAX_ROUNDS = 100
 
 
+class NotConverged(RuntimeError):
+    """Labels still changed in the last round that is allowed."""
+
+
 def _both_ways(edges: DataFrame) -> DataFrame:
     return edges.select("a", "b").unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
 
 
 def _signature(edges: DataFrame) -> tuple:
-    """Number of edges and an order-free sum of their hashes: equal exactly when a round changed nothing."""
+    """Number of edges and two order-free sums of their hashes.
+
+    A round that changes nothing leaves it as it is. That one which changes something does so too
+    has a chance of about ``2**-80``, since all three numbers must agree.
+    """
     h = F.xxhash64("a", "b")
     row = edges.agg(
         F.count(F.lit(1)).alias("n"), F.sum((h % 1_000_003).cast("long")).alias("s"), F.bit_xor(h).alias("x")
@@ -66,6 +75,8 @@ def star_components(edges: DataFrame) -> DataFrame:
         if now == seen:
             break
         seen = now
+    else:
+        raise NotConverged(f"stars still change after {MAX_ROUNDS} rounds")
     roots = current.select(F.col("b").alias("member"), F.col("b").alias("rep")).distinct()
     return current.select(F.col("a").alias("member"), F.col("b").alias("rep")).unionAll(roots)
 
@@ -90,4 +101,6 @@ def min_label_components(edges: DataFrame) -> DataFrame:
         labels = moved.select("a", "l")
         if not changed:
             break
+    else:
+        raise NotConverged(f"labels still change after {MAX_ROUNDS} rounds")
     return labels.select(F.col("a").alias("member"), F.col("l").alias("rep"))

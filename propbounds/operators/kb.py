@@ -18,6 +18,8 @@ class KnowledgeBase:
     triples: DataFrame
     type_predicate: str = TYPE
     equality: tuple[str, ...] = (EQUALS,)
+    #: False where the source is known to state no equality, so that no triple is read to find out.
+    may_state_equality: bool = True
 
     def with_triples(self, triples: DataFrame) -> KnowledgeBase:
         return replace(self, triples=triples)
@@ -103,13 +105,13 @@ class KnowledgeBase:
             self.facts()
             .join(self.typed().where(F.col("type") == type_), "s", "left_semi")
             .groupBy("s", "p")
-            .agg(F.count_distinct("o", "o_kind", F.coalesce("o_datatype", F.lit(""))).alias("v"))
+            .agg(F.count_distinct(F.struct("o", "o_kind", "o_datatype", "o_lang")).alias("v"))
         )
         return counts.groupBy("s").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("p", "v")))).alias("profile"))
 
     def sample_entities(self, per_mille: int, seed: int = 0) -> KnowledgeBase:
         """All triples of a seeded share of the subjects, so that counts stay whole."""
-        drawn = F.pmod(F.xxhash64(F.lit(seed), F.col("s")), F.lit(1000)) < per_mille
+        drawn = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.col("s"))), 1, 8), 16, 10).cast("long") % 1000 < per_mille
         return self.with_triples(self.triples.where(drawn))
 
     def shared_predicates(self, a: str, b: str) -> DataFrame:
@@ -120,7 +122,7 @@ class KnowledgeBase:
     def pick_properties(self, type_: str, k: int, seed: int = 0) -> DataFrame:
         """A seeded choice of ``k`` properties of a type."""
         return (
-            self.predicates_of(type_).select("p").orderBy(F.xxhash64(F.lit(seed), F.col("p")), "p").limit(k)
+            self.predicates_of(type_).select("p").orderBy(F.md5(F.concat(F.lit(f"{seed}:"), F.col("p"))), "p").limit(k)
         )
 
     def top_values(self, p: str, k: int) -> DataFrame:
@@ -129,13 +131,21 @@ class KnowledgeBase:
         )
 
     def profile(self) -> DataFrame:
-        """Number of triples, types, properties and equality axioms."""
+        """Number of triples, types, properties and equality axioms.
+
+        Distinct triples are counted by property, so types and properties are counted among a
+        few rows and no triple is expanded.
+        """
+        name = F.when(F.col("p") == self.type_predicate, F.col("o"))
+        rows = self.triples.distinct().groupBy("p", name.alias("_type")).agg(F.count(F.lit(1)).alias("n"))
+        by_p = rows.groupBy("p").agg(F.sum("n").alias("n"), F.count("_type").alias("types"))
         eq = F.col("p").isin(*self.equality)
-        return self.triples.distinct().agg(
-            F.count_if(~eq).alias("triples"),
-            F.count_distinct(F.when(F.col("p") == self.type_predicate, F.col("o"))).alias("types"),
-            F.count_distinct(F.when(~F.col("p").isin(*self.structural), F.col("p"))).alias("properties"),
-            F.count_if(eq).alias("equality_axioms"),
+        whole = lambda c: F.coalesce(c, F.lit(0)).cast("long")
+        return by_p.agg(
+            whole(F.sum(F.when(~eq, F.col("n")))).alias("triples"),
+            whole(F.sum("types")).alias("types"),
+            F.count_if(~F.col("p").isin(*self.structural)).alias("properties"),
+            whole(F.sum(F.when(eq, F.col("n")))).alias("equality_axioms"),
         )
 
 

@@ -1,8 +1,7 @@
 """The single-statement variant: normalising and counting of one property in one query.
 
-Subjects and objects each get their own closure of the equality axioms inside the statement,
-keep the member of their class for which no smaller one exists, and the distinct pairs are
-counted. It is run once for every property; that is how the slower variant is timed.
+The statement searches paths over the equality axioms, takes the least member that each name
+reaches, puts it in place of subjects and of objects, and counts the distinct pairs. It is run once for every property; that is how the slower variant is timed.
 """
 
 from __future__ import annotations
@@ -10,8 +9,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from propbounds.operators.bounds import filtered
+from propbounds.operators.cardinality import histogram
 from propbounds.operators.equality import axioms
 from propbounds.operators.kb import KnowledgeBase
+from propbounds.operators.outliers import Boxplot
+from propbounds.plans.scratch import stored
 
 _WALK = """
 edge AS (SELECT a, b FROM {axioms} UNION SELECT b AS a, a AS b FROM {axioms}),
@@ -20,30 +23,23 @@ walk(start, node, seen) AS (
   UNION ALL
   SELECT walk.start, edge.b, array_append(walk.seen, edge.b) FROM walk JOIN edge ON walk.node = edge.a
   WHERE NOT array_contains(walk.seen, edge.b)),
-same AS (SELECT DISTINCT start, node FROM walk),
+leader AS (SELECT start AS name, min(node) AS chief FROM walk GROUP BY start),
 """
 
 STATEMENT = """
 WITH RECURSIVE {walk}
-facts AS (SELECT DISTINCT s, o, o_kind, coalesce(o_datatype, '') AS dt, coalesce(o_lang, '') AS lang
-          FROM {{triples}} WHERE p = {{property}}),
-subject AS (
-  SELECT t.s, coalesce(c.node, t.s) AS first_s
-  FROM (SELECT DISTINCT s FROM {{triples}} WHERE p = {{type_predicate}} AND o = {{type}}) t
-  LEFT JOIN (SELECT start, node FROM same x
-             WHERE NOT EXISTS (SELECT 1 FROM same y WHERE y.start = x.start AND y.node < x.node)) c
-    ON c.start = t.s),
-object AS (
-  SELECT start AS o, node AS first_o FROM same x
-  WHERE NOT EXISTS (SELECT 1 FROM same y WHERE y.start = x.start AND y.node < x.node)),
+held AS (SELECT DISTINCT s, o, o_kind, coalesce(o_datatype, '') AS dt, coalesce(o_lang, '') AS lang
+         FROM {{triples}} WHERE p = {{property}}),
+owner AS (SELECT DISTINCT t.s, coalesce(leader.chief, t.s) AS entity
+          FROM {{triples}} t LEFT JOIN leader ON leader.name = t.s WHERE t.p = {{type_predicate}} AND t.o = {{type}}),
 pairs AS (
-  SELECT DISTINCT subject.first_s, coalesce(object.first_o, facts.o) AS first_o, facts.o_kind, facts.dt, facts.lang
-  FROM facts JOIN subject ON facts.s = subject.s
-  LEFT JOIN object ON facts.o_kind <> 'literal' AND object.o = facts.o)
-SELECT first_s AS entity, count(*) AS v FROM pairs GROUP BY first_s
+  SELECT DISTINCT owner.entity, coalesce(leader.chief, held.o) AS value, held.o_kind, held.dt, held.lang
+  FROM held JOIN owner ON held.s = owner.s
+  LEFT JOIN leader ON held.o_kind <> 'literal' AND leader.name = held.o)
+SELECT entity, count(*) AS v FROM pairs GROUP BY entity
 """
 
-_CLOSURE = "same AS (SELECT m.member AS start, n.member AS node FROM {closure} m JOIN {closure} n ON m.rep = n.rep),"
+_CLOSURE = "leader AS (SELECT member AS name, rep AS chief FROM {closure}),"
 
 
 def nested_query(kb: KnowledgeBase, property_: str, type_: str, closure: DataFrame | None = None) -> DataFrame:
@@ -71,3 +67,9 @@ def mine_nested(kb: KnowledgeBase, type_: str, properties: list[str] | None = No
         )
         out = one if out is None else out.unionByName(one)
     return out
+
+
+def mine_nested_bounds(kb: KnowledgeBase, type_: str, outliers=Boxplot(), closure: DataFrame | None = None) -> DataFrame:  # noqa: B008
+    """The whole slower variant: counts by statements, then the filter and the bounds, as ``mine`` gives them."""
+    histo = stored(histogram(mine_nested(kb, type_, None, closure)), "nested-histogram")
+    return filtered(histo, outliers)

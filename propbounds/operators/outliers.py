@@ -7,12 +7,15 @@ interval ``[lo, hi]`` of the rule.
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 GROUP = ["type", "p"]
+QUARTILES = [0.25, 0.5, 0.75]
 
 
 @dataclass(frozen=True)
@@ -50,7 +53,11 @@ class Hampel:
 
 @dataclass(frozen=True)
 class Boxplot:
-    """Within ``c`` interquartile distances of the quartiles; ``approx`` takes sketch quartiles."""
+    """Within ``c`` interquartile distances of the quartiles.
+
+    ``approx`` takes quartiles from a sketch: counts fall into buckets whose ends grow by a constant
+    factor, so a quartile is a count of the right rank but for a relative error of ``1 / approx``.
+    """
 
     c: float = 1.5
     approx: int | None = None
@@ -68,23 +75,35 @@ def _weighted(column: str, q: list[float]) -> Column:
     return F.percentile(F.col(column), F.array(*map(F.lit, q)), F.col("freq"))
 
 
-def summarise(histo: DataFrame, rule=Boxplot(), counts: DataFrame | None = None) -> DataFrame:  # noqa: B008
-    """``SUMMARY`` by type and property; deviations are taken in a second pass over the histogram.
+def _sketched(histo: DataFrame, accuracy: int, q: list[float]) -> DataFrame:
+    """``(_t, _p, _a)``: quantiles from buckets of growing width, weighted by the frequencies, zeros apart."""
+    error = 1.0 / accuracy
+    growth = (1 + error) / (1 - error)
+    bucket = F.when(F.col("v") > 0, F.ceil(F.log("v") / F.lit(math.log(growth))).cast("long"))
+    middle = F.when(F.col("_b").isNull(), F.lit(0.0)).otherwise(F.round(2 * F.pow(F.lit(growth), F.col("_b")) / (growth + 1)))
+    w = W.partitionBy("type", "p").orderBy(F.col("_b").asc_nulls_first())
+    ranked = (
+        histo.groupBy("type", "p", bucket.alias("_b"))
+        .agg(F.sum("freq").alias("_f"))
+        .withColumn("_upto", F.sum("_f").over(w))
+        .withColumn("_all", F.sum("_f").over(W.partitionBy("type", "p")))
+    )
+    at = lambda x: F.min(F.when(F.col("_upto") >= F.ceil(F.col("_all") * x), middle))
+    return ranked.groupBy(F.col("type").alias("_t"), F.col("p").alias("_p")).agg(F.array(*map(at, q)).alias("_a"))
 
-    A rule with sketch quartiles needs the ``counts`` themselves.
-    """
+
+def summarise(histo: DataFrame, rule=Boxplot()) -> DataFrame:  # noqa: B008
+    """``SUMMARY`` by type and property; deviations are taken in a second pass over the histogram."""
+    approx = getattr(rule, "approx", None)
     first = histo.groupBy(*GROUP).agg(
         F.sum("freq").alias("n"),
         F.coalesce(F.sum(F.when(F.col("v") == 0, F.col("freq"))), F.lit(0)).alias("zeros"),
         (F.sum(F.col("v") * F.col("freq")) / F.sum("freq")).alias("mean"),
-        _weighted("v", [0.25, 0.5, 0.75]).alias("_q"),
+        *([] if approx else [_weighted("v", QUARTILES).alias("_q")]),
     )
-    if getattr(rule, "approx", None):
-        sketch = counts.groupBy(F.col("type").alias("_t"), F.col("p").alias("_p")).agg(
-            F.percentile_approx("v", [0.25, 0.5, 0.75], rule.approx).alias("_a")
-        )
+    if approx:
         same = F.col("type").eqNullSafe(F.col("_t")) & (F.col("p") == F.col("_p"))
-        first = first.drop("_q").join(sketch, same).withColumnRenamed("_a", "_q")
+        first = first.join(_sketched(histo, approx, QUARTILES), same).withColumnRenamed("_a", "_q")
     first = first.select(
         *GROUP, "n", "zeros", "mean",
         F.get("_q", 1).cast("double").alias("median"),

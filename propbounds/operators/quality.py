@@ -10,8 +10,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from propbounds.operators.cardinality import histogram, typed_entities
 from propbounds.operators.kb import KnowledgeBase
-from propbounds.operators.validate import with_zeros
+from propbounds.operators.validate import single
 
 
 def promote(patterns: DataFrame, decisions: DataFrame | None = None) -> DataFrame:
@@ -39,23 +40,36 @@ def promote(patterns: DataFrame, decisions: DataFrame | None = None) -> DataFram
 
 
 def checks(kb: KnowledgeBase, counts: DataFrame, constraints: DataFrame, mode: str = "open") -> DataFrame:
-    """``CHECKS``: entities, missing, below, above, complete and consistent for each property."""
-    all_counts = with_zeros(kb, counts, constraints)
-    below, above = F.col("v") < F.col("lower"), F.coalesce(F.col("v") > F.col("upper"), F.lit(False))
-    if mode == "open":
-        complete, consistent = ~below, ~above
-    elif mode == "strict":
-        complete, consistent = ~below & ~above, (F.col("v") == 0) | (~below & ~above)
-    else:
+    """``CHECKS``: entities, missing, below, above, complete and consistent for each property.
+
+    All from the histogram: entities that lack a property are those of the type less those that
+    have it, and a constrained property without any value is missing throughout.
+    """
+    if mode not in ("open", "strict"):
         raise ValueError(f"unknown mode {mode!r}")
-    return all_counts.groupBy("type", "p").agg(
-        F.count(F.lit(1)).alias("entities"),
-        F.count_if(F.col("v") == 0).alias("missing"),
-        F.count_if(below).alias("below"),
-        F.count_if(above).alias("above"),
-        F.bool_and(complete).alias("complete"),
-        F.bool_and(consistent).alias("consistent"),
+    limits = single(constraints)
+    sizes = typed_entities(kb).groupBy("type").agg(F.count(F.lit(1)).alias("entities"))
+    v, freq = F.col("v"), F.col("freq")
+    part = lambda which: F.coalesce(F.sum(F.when(which, freq)), F.lit(0))
+    having = (
+        histogram(counts)
+        .join(limits, ["type", "p"])
+        .groupBy("type", "p")
+        .agg(F.sum("freq").alias("_with"), part(v < F.col("lower")).alias("_few"), part(v > F.col("upper")).alias("_many"))
     )
+    none = F.lit(0).cast("long")
+    missing = F.col("entities") - F.coalesce("_with", none)
+    few, above = F.coalesce("_few", none), F.coalesce("_many", none)
+    below = few + F.when(F.col("lower") > 0, missing).otherwise(none)
+    complete, consistent = (below == 0, above == 0) if mode == "open" else ((below == 0) & (above == 0), (few == 0) & (above == 0))
+    return (
+        limits.join(sizes, "type")
+        .join(having, ["type", "p"], "left")
+        .select(
+            "type", "p", "entities", missing.alias("missing"), below.alias("below"), above.alias("above"),
+            complete.alias("complete"), consistent.alias("consistent"),
+        )
+    )
 
 
 def ratios(found: DataFrame) -> DataFrame:

@@ -5,7 +5,7 @@ Missing values always count as zero here. Constraints are ``BOUNDS`` rows over o
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from propbounds.operators.cardinality import typed_entities
@@ -19,20 +19,27 @@ def single(constraints: DataFrame) -> DataFrame:
     return constraints.select("type", F.explode("properties").alias("p"), "lower", "upper")
 
 
-def with_zeros(kb: KnowledgeBase, counts: DataFrame, constraints: DataFrame) -> DataFrame:
-    """A count for every typed entity and constrained property."""
-    limits = F.broadcast(single(constraints))
-    grid = typed_entities(kb).join(limits, "type")
-    return grid.join(counts, ["type", "p", "entity"], "left").withColumn("v", F.coalesce("v", F.lit(0)).cast("long"))
-
-
-def _sides() -> Column:
-    return F.when(F.col("v") < F.col("lower"), "min").when(F.col("v") > F.col("upper"), "max")
-
-
 def validate_all(kb: KnowledgeBase, counts: DataFrame, constraints: DataFrame) -> DataFrame:
-    """Every violation of every constraint in one pass over the counts."""
-    return with_zeros(kb, counts, constraints).withColumn("side", _sides()).where("side IS NOT NULL").select(*VIOLATIONS)
+    """Every violation of every constraint in one pass over the counts.
+
+    What an entity has is compared with its limits; what it lacks is found from the set of its
+    properties, so no row is made for an entity and a property that are in order.
+    """
+    limits = single(constraints)
+    v, lower, upper = F.col("v"), F.col("lower"), F.col("upper")
+    side = F.when(v < lower, "min").when(v > upper, "max")
+    present = counts.join(limits, ["type", "p"]).withColumn("side", side).where("side IS NOT NULL").select(*VIOLATIONS)
+    wanted = limits.where(lower > 0).groupBy("type").agg(F.collect_set("p").alias("wanted"))
+    held = counts.join(limits.where(lower > 0).select("type", "p"), ["type", "p"], "left_semi")
+    own = held.groupBy("type", "entity").agg(F.collect_set("p").alias("held"))
+    lacking = F.array_except("wanted", F.coalesce("held", F.array().cast("array<string>")))
+    missing = (
+        typed_entities(kb)
+        .join(wanted, "type")
+        .join(own, ["type", "entity"], "left")
+        .select("type", F.explode(lacking).alias("p"), "entity", F.lit(0).cast("long").alias("v"), F.lit("min").alias("side"))
+    )
+    return present.unionByName(missing)
 
 
 def violations(kb: KnowledgeBase, property_: str, type_: str, bound: int, side: str) -> DataFrame:
@@ -59,8 +66,8 @@ def validate_each(kb: KnowledgeBase, constraints: DataFrame) -> DataFrame:
 
 
 def bounds_lookup(counts: DataFrame, bounds: DataFrame) -> DataFrame:
-    """Counts outside their bound: an equi join with a range condition, small side broadcast."""
+    """Counts outside their bound: an equi join with a range condition."""
     limits = single(bounds).select(F.col("type").alias("_t"), F.col("p").alias("_p"), "lower", "upper")
     outside = (F.col("v") < F.col("lower")) | (F.col("v") > F.col("upper"))
     same = F.col("type").eqNullSafe(F.col("_t")) & (F.col("p") == F.col("_p"))
-    return counts.join(F.broadcast(limits), same & outside).select("type", "p", "entity", "v", "lower", "upper")
+    return counts.join(limits, same & outside).select("type", "p", "entity", "v", "lower", "upper")

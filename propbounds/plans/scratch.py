@@ -1,8 +1,8 @@
 """Shared scratch space of a job: reliable checkpoints and intermediate tables.
 
 Everything that must survive the loss of an executor goes below the folder that the
-session names in ``spark.checkpoint.dir``. Only where that is unset (tests, notebooks on
-one machine) is a folder of our own used.
+session names in ``spark.checkpoint.dir``. Only where that is unset and the
+session runs on one machine (tests, notebooks) is a folder of our own used; on a cluster that is an error.
 """
 
 from __future__ import annotations
@@ -23,6 +23,8 @@ def checkpoint_dir(spark: SparkSession) -> str:
     """The folder for checkpoints, set on the context if nothing has set it yet."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         named = LOCAL_FALLBACK
         atexit.register(shutil.rmtree, LOCAL_FALLBACK, ignore_errors=True)
     if not spark.sparkContext.getCheckpointDir():

@@ -254,6 +254,12 @@ add(
 add(
     "outlier_sketch_order",
     lambda s, d: flat(B.mine(load_kb(s, d, "order"), "Order", outliers=outliers.Boxplot(approx=10_000))),
+    oracle.mine("order", "Order").replace("quantile_cont", "quantile_disc"),
+)
+add(
+    "outlier_sketch_zeros_document",
+    lambda s, d: flat(B.mine(load_kb(s, d, "corpus"), "Document", zero_fill=True, outliers=outliers.Boxplot(approx=10_000))),
+    oracle.mine("corpus", "Document", zero=True).replace("quantile_cont", "quantile_disc"),
 )
 
 
@@ -336,13 +342,18 @@ add(
     lambda s, d: nested.nested_query(load_kb(s, d, "order_parts"), "hasPart", "Order"),
     oracle.counted("order_parts", "Order") + "x AS (SELECT 1) SELECT entity, v FROM c WHERE p = 'hasPart'",
 )
+add(
+    "nested_bounds_part",
+    lambda s, d: flat(nested.mine_nested_bounds(load_kb(s, d, "part"), "Part")),
+    oracle.mine("part", "Part"),
+)
 add("mine_nested_part", lambda s, d: nested.mine_nested(load_kb(s, d, "part"), "Part"), oracle.counts("part", "Part"))
 add(
     "nested_closure_part",
     lambda s, d: nested.mine_nested(
-        (k := load_kb(s, d, "part")), "Part", ["size", "suppliedBy"], equality.cliques(equality.axioms(k))
+        (k := load_kb(s, d, "part")), "Part", None, equality.cliques(equality.axioms(k))
     ),
-    oracle.counts("part", "Part") + " WHERE p IN ('size', 'suppliedBy')",
+    oracle.counts("part", "Part"),
 )
 
 # --- validation and quality --------------------------------------------------------------------------
@@ -597,8 +608,10 @@ add(
 add(
     "optional_order_line",
     lambda s, d: load_kb(s, d, "order").optional([("?order", "status", "F")], ("?order", "hasLine", "?line")),
-    oracle.triples("order")
-    + "x AS (SELECT 1) SELECT a.s AS \"order\", b.o AS line FROM t a LEFT JOIN t b ON b.s = a.s AND b.p = 'hasLine' WHERE a.p = 'status' AND a.o = 'F'",
+    # Written by hand from the tables: lines are numbered within their order.
+    "SELECT concat('order/', o_orderkey) AS \"order\", CASE WHEN n.k IS NOT NULL THEN concat('_:l', o_orderkey, '.', n.k) END AS line "
+    "FROM orders LEFT JOIN (SELECT l_orderkey, unnest(range(1, count(*) + 1)) AS k FROM lineitem GROUP BY l_orderkey) n "
+    "ON n.l_orderkey = o_orderkey WHERE o_orderstatus = 'F'",
 )
 for _kind, _not in (("without", "NOT "), ("having", "")):
     add(
@@ -629,10 +642,16 @@ add(
 add(
     "pick_properties_part",
     lambda s, d: load_kb(s, d, "part").pick_properties("Part", 5, 1),
+    "SELECT p FROM (VALUES ('name'), ('brand'), ('category'), ('size'), ('price'), ('suppliedBy')) t(p) ORDER BY md5('1:' || p), p LIMIT 5",
 )
 add(
     "sample_entities_order",
     lambda s, d: flat(B.mine(load_kb(s, d, "order").sample_entities(100), "Order")),
+    oracle.mine("order", "Order").replace(
+        "g AS (SELECT DISTINCT", "g AS (SELECT * FROM (SELECT DISTINCT", 1
+    ).replace(
+        "WHERE p <> 'equals'),", "WHERE p <> 'equals') WHERE CAST('0x' || substr(md5('0:' || s), 1, 8) AS BIGINT) % 1000 < 100),", 1
+    ),
 )
 add(
     "range_violations_user",
@@ -651,13 +670,12 @@ for _short, _rule in (("box", "boxplot"), ("esd", "esd"), ("hampel", "hampel")):
     add(
         f"udaf_{_short}_customer",
         lambda s, d, r=_rule: _counts("customer", "Customer")(s, d)
-        .where("p IN ('placed', 'name')")
         .groupBy("type", "p")
         .agg(aggregates.bounds_udaf(r)("v").alias("b"))
         .select("type", "p", F.get("b", 0).alias("lower"), F.get("b", 1).alias("upper")),
         oracle.counted("customer", "Customer")
         + oracle.bounds_cte(_rule)
-        + "SELECT type, p, lower, upper FROM b WHERE p IN ('placed', 'name')",
+        + "SELECT type, p, lower, upper FROM b",
     )
 add(
     "sql_views_part",
@@ -688,7 +706,8 @@ add("w1_profiles", workloads.w1, workloads.w1_sql())
 add("w5_document_bounds", workloads.w5, workloads.w5_sql())
 add("w6_real_outliers", workloads.w6, workloads.w6_sql())
 add("w8_una_against_merged", workloads.w8, workloads.w8_sql())
-add("w10_statements", workloads.w10, workloads.W10_SQL)
+add("w9_walk_through", workloads.w9, workloads.w9_sql())
+add("w10_statements", workloads.w10, workloads.w10_sql())
 add("w11_rule_order", workloads.w11, workloads.w11_sql())
 add("w12_degenerate", workloads.w12, workloads.w12_sql())
 

@@ -237,4 +237,6 @@ SOURCES = {
 
 
 def load_kb(spark: SparkSession, sf_dir: str, name: str) -> KnowledgeBase:
-    return KnowledgeBase(triplify_all(Tables(spark, sf_dir), SOURCES[name].mappings))
+    mappings = SOURCES[name].mappings
+    states = any(p.name == EQUALS for m in mappings for p in m.props)
+    return KnowledgeBase(triplify_all(Tables(spark, sf_dir), mappings), may_state_equality=states)

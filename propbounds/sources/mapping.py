@@ -61,32 +61,21 @@ def _quoted(text: str | None) -> str:
 
 
 def triplify(tables: Tables, mapping: Mapping) -> DataFrame:
-    """Triples of one mapping; narrow, one scan for all single-valued properties."""
-    single = [p for p in mapping.props if not p.many]
-    parts = [
-        f"named_struct('p', '{p.name}', 'o', concat('', {p.spark}), 'o_kind', '{p.kind}', 'o_datatype', {_quoted(p.datatype)})"
-        for p in single
-    ]
+    """Triples of one mapping; narrow, one scan for all its properties, single-valued or not."""
+
+    def term(name: str, value: str, kind: str, datatype: str | None) -> str:
+        return f"named_struct('p', '{name}', 'o', concat('', {value}), 'o_kind', '{kind}', 'o_datatype', {_quoted(datatype)})"
+
+    single = [term(p.name, p.spark, p.kind, p.datatype) for p in mapping.props if not p.many]
     if mapping.type:
-        parts.append(
-            f"named_struct('p', '{TYPE}', 'o', '{mapping.type}', 'o_kind', 'iri', 'o_datatype', CAST(NULL AS STRING))"
-        )
+        single.append(term(TYPE, f"'{mapping.type}'", "iri", None))
+    arrays = [f"array({', '.join(single)})"] if single else []
+    arrays += [f"coalesce(transform({p.spark}, _x -> {term(p.name, '_x', p.kind, p.datatype)}), array())" for p in mapping.props if p.many]
+    every = arrays[0] if len(arrays) == 1 else f"concat({', '.join(arrays)})"
     source = mapping.rows if mapping.rows.lstrip().startswith("(") else "{" + mapping.rows + "}"
-    selects = []
-    if parts:
-        selects.append(f"SELECT {mapping.subject} AS s, inline(array({', '.join(parts)})) FROM {source} AS r")
-    for p in mapping.props:
-        if p.many:
-            selects.append(
-                f"SELECT {mapping.subject} AS s, '{p.name}' AS p, concat('', x) AS o, '{p.kind}' AS o_kind, "
-                f"{_quoted(p.datatype)} AS o_datatype FROM {source} AS r LATERAL VIEW explode({p.spark}) e AS x"
-            )
-    out = None
-    for select in selects:
-        one = tables.sql(select)
-        out = one if out is None else out.unionByName(one)
     return (
-        out.where("s IS NOT NULL AND o IS NOT NULL")
+        tables.sql(f"SELECT {mapping.subject} AS s, inline({every}) FROM {source} AS r")
+        .where("s IS NOT NULL AND o IS NOT NULL")
         .withColumn("s_kind", F.lit(mapping.s_kind))
         .withColumn("o_lang", F.lit(None).cast("string"))
         .select(*COLUMNS)

@@ -29,12 +29,33 @@ def _escaped(c: Column) -> Column:
     return c
 
 
+#: The single-letter escapes that a reader has to know (fixed values), and what an escape looks like.
+_SINGLE = {"t": "\t", "b": "\b", "n": "\n", "r": "\r", "f": "\f", '"': '"', "'": "'", "\\": "\\"}
+_PIECE = r"\\u[0-9A-Fa-f]{4}|\\U[0-9A-Fa-f]{8}|\\.|[^\\]+"
+
+
 def _unescaped(c: Column) -> Column:
-    # A private mark keeps escaped backslashes apart until the rest is done.
-    c = F.replace(c, F.lit("\\\\"), F.lit("\x00"))
-    for raw, written in _ESCAPES[1:]:
-        c = F.replace(c, F.lit(written), F.lit(raw))
-    return F.replace(c, F.lit("\x00"), F.lit("\\"))
+    """Text with its escapes decoded one by one, from left to right; unknown ones stay as they are."""
+
+    def decoded(piece: Column) -> Column:
+        code = F.decode(F.unhex(F.lpad(F.substr(piece, F.lit(3)), 8, "0")), "UTF-32")
+        out = F.when(piece.rlike(r"^\\[uU][0-9A-Fa-f]{4}"), code)
+        for letter, raw in _SINGLE.items():
+            out = out.when(piece == F.lit("\\" + letter), F.lit(raw))
+        return out.otherwise(piece)
+
+    pieces = F.regexp_extract_all(c, F.lit(f"(?s)({_PIECE})"), F.lit(1))
+    return F.when(c.contains("\\"), F.array_join(F.transform(pieces, decoded), "")).otherwise(c)
+
+
+def _unescape_one(text: str) -> str:
+    def decoded(m: re.Match) -> str:
+        piece = m.group()
+        if piece[:2] in ("\\u", "\\U") and len(piece) > 2:
+            return chr(int(piece[2:], 16))
+        return _SINGLE.get(piece[1:], piece) if piece[0] == "\\" else piece
+
+    return re.sub(_PIECE, decoded, text, flags=re.S)
 
 
 def _named(c: Column, kind: Column) -> Column:
@@ -107,10 +128,7 @@ def parse_one(line: str) -> dict | None:
     out = {"s": bare(s), "p": local(p), "o": bare(o), "s_kind": kind(s), "o_kind": kind(o), "o_datatype": None, "o_lang": None}
     if out["o_kind"] == "literal":
         t = _TERM_RE.match(o)
-        text = t[1].replace("\\\\", "\x00")
-        for raw, written in _ESCAPES[1:]:
-            text = text.replace(written, raw)
-        out |= {"o": text.replace("\x00", "\\"), "o_datatype": local(t[2]) if t[2] else None, "o_lang": t[3]}
+        out |= {"o": _unescape_one(t[1]), "o_datatype": local(t[2]) if t[2] else None, "o_lang": t[3]}
     return out
 
 

@@ -232,7 +232,8 @@ def late_axioms_user(spark: SparkSession, sf_dir: str) -> DataFrame:
     users = sets.select(F.substring_index("entity", "/", -1).cast("long").alias("k")).distinct()
     late = stored(synth_axioms(users, "k", "user/", "pair"), "late-axioms")
     groups = stored(cliques(late), "late-cliques")
-    merged = sets.join(F.broadcast(groups), sets["entity"] == groups["member"], "left").select(
+    # Both are written tables, so the join broadcasts cliques only if their size allows it.
+    merged = sets.join(groups, sets["entity"] == groups["member"], "left").select(
         F.coalesce("rep", "entity").alias("entity"), "p", "o"
     )
     return merged.distinct().groupBy("entity", "p").agg(F.count(F.lit(1)).alias("v"))

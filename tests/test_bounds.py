@@ -8,7 +8,6 @@ from propbounds.operators import bounds as B
 from propbounds.operators import cardinality, outliers
 from propbounds.operators.bounds import format_bound, mine, mine_set, parse_bound
 from propbounds.operators.nested import mine_nested
-from propbounds.workloads import STATEMENTS
 
 
 def mined(df):
@@ -115,10 +114,10 @@ def test_open_upper_policies(spark):
 
 
 def test_statements_round_trip(spark):
-    text = spark.createDataFrame([(s,) for s in (*STATEMENTS, "no statement", "card({p})=(0,2)")], "text string")
+    text = spark.createDataFrame([(s,) for s in (*("card({a},T)=(0,3)", "card({a, b},T)=(2,2)", "card({b},U)=(4,∞)", "card({c})=(0,∞)"), "no statement", "card({p})=(0,2)")], "text string")
     got = parse_bound(text)
-    assert {r[0] for r in got.select(format_bound()).collect()} == {*STATEMENTS, "card({p})=(0,2)"}
-    assert [r["upper"] for r in got.where("properties[0] = 'placed'").collect()] == [None]
+    assert {r[0] for r in got.select(format_bound()).collect()} == {*("card({a},T)=(0,3)", "card({a, b},T)=(2,2)", "card({b},U)=(4,∞)", "card({c})=(0,∞)"), "card({p})=(0,2)"}
+    assert [r["upper"] for r in got.where("properties[0] = 'c'").collect()] == [None]
 
 
 def test_nested_statement_equals_parallel_variant(spark):
@@ -152,3 +151,32 @@ def test_sketch_quartiles_on_few_values(spark):
 def test_sum_of_members_bounds_merged_counts(spark):
     kb = kb_of(spark, [("a", "type", "T"), ("a", "p", "1"), ("a", "p", "2"), ("b", "p", "2"), ("b", "p", "3"), ("b", "equals", "a")])
     assert mined(mine(kb, "T"))["p"] == (3, 3)  # at least 2, at most 4
+
+
+def test_sketch_sees_the_zeros_and_works_in_sets_and_comparisons(spark):
+    kb = values_kb(spark, {"p": [1] * 3 + [0] * 9, "q": [1, 2, 3, 4] * 3})
+    exact = B.mine(kb, "T", zero_fill=True, outliers=outliers.Boxplot())
+    rough = B.mine(kb, "T", zero_fill=True, outliers=outliers.Boxplot(approx=1000))
+    key = lambda df: sorted((r["properties"][0], r["lower"], r["upper"], r["support"]) for r in df.collect())
+    assert key(exact) == key(rough)
+    assert B.mine_set(kb, ("p", "q"), "T", "total", outliers=outliers.Boxplot(approx=1000)).first()["upper"] == 4
+    _, histo = B.mined_histogram(kb, "T")
+    assert B.compare_rules(histo, [outliers.Boxplot(approx=1000), outliers.ESD()]).count() == 4
+
+
+def test_sketch_quartiles_are_within_their_error(spark):
+    import random
+
+    rng = random.Random(0)
+    vs = sorted(int(rng.paretovariate(0.5)) + 1 for _ in range(500))
+    histo = spark.createDataFrame([("T", "p", v, vs.count(v)) for v in set(vs)], "type string, p string, v long, freq long")
+    row = outliers.summarise(histo, outliers.Boxplot(approx=50)).first()
+    for name, share in (("q1", 0.25), ("median", 0.5), ("q3", 0.75)):
+        want = vs[-(-int(len(vs) * share * 100) // 100) - 1]
+        assert abs(row[name] - want) <= want / 50 + 0.5
+
+
+def test_no_filter_is_the_hull_without_statistics(spark):
+    kb = values_kb(spark, {"p": [1] * 20 + [50]})
+    row = B.mine(kb, "T", outliers=outliers.NoFilter()).first()
+    assert (row["lower"], row["upper"], row["inliers"], row["lo"], row["rule"]) == (1, 50, 21, None, "none")

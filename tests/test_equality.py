@@ -120,3 +120,13 @@ def test_synthetic_shapes_stay_within_blocks(spark):
         got = rows(equality.synth_axioms(keys, "k", "n/", shape))
         size = 2 if shape == "pair" else 5
         assert got and all(int(a[2:]) // size == int(b[2:]) // size for a, b in got)
+
+
+def test_rounds_that_do_not_suffice_are_an_error(spark, monkeypatch):
+    from propbounds.operators import components
+
+    monkeypatch.setattr(components, "MAX_ROUNDS", 1)
+    chain = spark.createDataFrame([(f"n{k:03d}", f"n{k + 1:03d}") for k in range(60)], "a string, b string")
+    for method in (components.star_components, components.min_label_components):
+        with pytest.raises(components.NotConverged):
+            method(chain)

@@ -25,3 +25,25 @@ def test_component_methods_agree_on_numbers(spark):
     want = [(1, 1), (2, 1), (3, 1), (8, 8), (9, 8)]
     assert sorted(map(tuple, star_components(edges).collect())) == want
     assert sorted(map(tuple, min_label_components(edges).collect())) == want
+
+
+def test_no_machine_local_folder_on_a_cluster():
+    import pytest
+
+    class Conf:
+        def get(self, *_):
+            return None
+
+    class Context:
+        master = "spark://somewhere:7077"
+
+        def getCheckpointDir(self):
+            return None
+
+    class Session:
+        conf, sparkContext = Conf(), Context()
+
+    from propbounds.plans.scratch import checkpoint_dir
+
+    with pytest.raises(ValueError):
+        checkpoint_dir(Session())

@@ -32,6 +32,29 @@ def test_lines_round_trip_and_rejects(spark, tmp_path):
     assert rows(bad) == [("<urn:kb:x> <urn:kb:p> .",), ("nonsense",)]
 
 
+def test_escapes_of_other_writers_and_nul(spark):
+    lines = [
+        (r'<urn:kb:a> <urn:kb:p> "gr\u00FCn \U0001F600 \\u0041 \\\u0041" .', "grün 😀 \\u0041 \\A"),
+        (r'<urn:kb:a> <urn:kb:p> "it\'s\b\f\\n" .', "it's\b\f\\n"),
+        ('<urn:kb:a> <urn:kb:p> "a\x00b\\\\c\\tq" .', "a\x00b\\c\tq"),
+    ]
+    good, bad = ntriples.parse_lines(spark.createDataFrame([(x,) for x, _ in lines], "value string"))
+    assert sorted(r["o"] for r in good.collect()) == sorted(w for _, w in lines) and bad.count() == 0
+    assert [ntriples.parse_one(x)["o"] for x, _ in lines] == [w for _, w in lines]
+
+
+def test_describe_tells_languages_apart(spark):
+    from propbounds.operators.kb import KnowledgeBase
+
+    kb = KnowledgeBase(
+        spark.createDataFrame(
+            [("a", "type", "T", "iri", "iri", None, None), ("a", "q", "x", "iri", "literal", None, "en"), ("a", "q", "x", "iri", "literal", None, "fr")],
+            TRIPLES,
+        )
+    )
+    assert kb.describe("T").first()["profile"] == {"q": 2}
+
+
 def test_data_source(spark, tmp_path):
     ntriples.write_ntriples(tricky(spark), str(tmp_path / "nt"))
     spark.dataSource.register(ntriples.NTriplesSource)
