@@ -85,12 +85,12 @@ def _is_open(policy: str | tuple[str, int]) -> Column:
 
 
 def prepared(
-    kb: KnowledgeBase, assumption: str = "una2", method: str = "auto", hub_salts: int = 1
+    kb: KnowledgeBase, assumption: str = "una2", method: str = "auto", hub_salts: int | None = None
 ) -> tuple[KnowledgeBase, DataFrame | None]:
     """The base to count on, and its cliques if there are axioms.
 
     Axioms and cliques are small next to the triples and are used several times over, so each
-    is written once. ``hub_salts`` deals the triples of one subject over so many tasks.
+    is written once. ``hub_salts`` deals the triples of every subject over so many tasks; None only those of heavy ones.
     """
     if assumption == "una":
         return kb.with_triples(as_set(kb.triples.where(~F.col("p").isin(*kb.equality)), hub_salts)), None
@@ -105,7 +105,7 @@ def prepared(
 
 def mined_histogram(
     kb: KnowledgeBase, context: str | Sequence[str] | None = (), *, assumption="una2", typing="clique", domain="typed",
-    zero_fill=False, structural=False, method="auto", hub_salts=1,
+    zero_fill=False, structural=False, method="auto", hub_salts=None,
 ) -> tuple[DataFrame, DataFrame]:
     """``(COUNTS, HISTO)`` of a base.
 
@@ -122,7 +122,7 @@ def mined_histogram(
 
 def mine(
     kb: KnowledgeBase, context: str | Sequence[str] | None = (), *, assumption="una2", typing="clique", domain="typed",
-    zero_fill=False, outliers=Boxplot(), open_upper="never", structural=False, method="auto", hub_salts=1,  # noqa: B008
+    zero_fill=False, outliers=Boxplot(), open_upper="never", structural=False, method="auto", hub_salts=None,  # noqa: B008
 ) -> DataFrame:
     """Bounds of every property: of one type, several, all (the default), or unqualified (None)."""
     _, histo = mined_histogram(

@@ -19,42 +19,77 @@ from propbounds.sources.mapping import COLUMNS
 #: Members of cliques that are broadcast to the triples; more are joined by shuffle.
 BROADCAST_MEMBERS = 500_000
 
-
-def _sized(groups: DataFrame, limit: int) -> DataFrame:
-    return F.broadcast(groups) if groups.limit(limit + 1).count() <= limit else groups
+#: Where the tables read have this size or more, triples are looked through for heavy subjects before they are dealt by subject.
+LOOK_FROM_BYTES = 4 << 30
+#: What Spark takes for the size of a source that does not tell it.
+UNKNOWN_BYTES = (1 << 63) - 1
+#: A subject with this share of all triples is heavy, so at most its reciprocal are.
+HEAVY_SHARE = 0.001
+#: Tasks that a heavy subject is dealt over.
+HEAVY_SALTS = 256
 
 
 def rewrite(triples: DataFrame, groups: DataFrame, sides=("s", "o"), limit: int = BROADCAST_MEMBERS, predicates: bool = False) -> DataFrame:
     """Apply the subject rule, the object rule or both. Literals are never rewritten.
 
-    Literal objects take no part in the object join: the join key is null for them, so they
-    cannot be matched by a member of equal text.
+    Literal objects take no part in the object join, so they cannot be matched by a member of equal
+    text: their join key is null where cliques are broadcast. Where both sides are shuffled, one null key would
+    bring all literals to one task, so they are dealt by a hash instead and the condition shuts them out.
     """
-    groups = _sized(groups, limit)
+    small = groups.limit(limit + 1).count() <= limit
     out = triples
     wanted = [*sides, *(["p"] if predicates else [])]
+    entity = F.col("o_kind").isin("iri", "bnode")
     for side in wanted:
-        key = F.when(F.col("o_kind").isin("iri", "bnode"), F.col("o")) if side == "o" else F.col(side)
+        key = F.col(side)
+        if side == "o":
+            key = F.when(entity, F.col("o"))
+            key = key if small else key.otherwise(F.xxhash64("s", "p", "o").cast("string"))
         named = groups.select(F.col("member").alias("_member"), F.col("rep").alias("_rep"))
+        same = F.col("_key") == F.col("_member")
         out = (
             out.withColumn("_key", key)
-            .join(named, F.col("_key") == F.col("_member"), "left")
+            .join(F.broadcast(named) if small else named, same & entity if side == "o" and not small else same, "left")
             .withColumn(side, F.coalesce("_rep", side))
             .drop("_key", "_member", "_rep")
         )
     return out.select(*triples.columns)
 
 
-def as_set(triples: DataFrame, hub_salts: int = 1) -> DataFrame:
+def heavy_subjects(triples: DataFrame, share: float = HEAVY_SHARE, part: float = 0.01, seed: int = 0) -> list[str]:
+    """Subjects that hold about ``share`` of all triples or more, at most ``2 / share`` of them.
+
+    They are found in a seeded ``part`` of the triples. This only decides how work is dealt: a subject that is missed or
+    named needlessly changes no result.
+    """
+    drawn = stored(triples.select("s").sample(part, seed).groupBy("s").agg(F.count(F.lit(1)).alias("n")), "subjects")
+    least = max(2, share * (drawn.agg(F.sum("n")).first()[0] or 0))
+    return [r["s"] for r in drawn.where(F.col("n") >= least).orderBy(F.desc("n"), "s").limit(int(2 / share)).collect()]
+
+
+def _source_bytes(df: DataFrame) -> int:
+    """Size of the tables that a plan reads, as far as Spark knows it; estimates further up multiply with every join."""
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())]
+    return sum(n for n in sizes if n < UNKNOWN_BYTES)
+
+
+def as_set(triples: DataFrame, hub_salts: int | None = 1, heavy: list[str] | None = None) -> DataFrame:
     """Distinct triples, clustered by subject so that counting by subject needs no new exchange.
 
-    Where single subjects hold a large share of all triples, ``hub_salts`` deals each subject
-    over several tasks by its objects; counting then adds up partial counts.
+    Where single subjects hold a large share of all triples, they are dealt over several tasks by their objects; counting
+    then adds up partial counts. ``hub_salts`` above one deals every subject so; None deals the ``heavy`` ones, which are
+    looked for where they are not given and the tables read have ``LOOK_FROM_BYTES`` or more.
     """
-    if hub_salts > 1:
-        salt = F.pmod(F.xxhash64("p", "o"), F.lit(hub_salts))
-        return triples.withColumn("_salt", salt).repartition("s", "_salt").dropDuplicates([*COLUMNS, "_salt"]).drop("_salt")
-    return triples.repartition("s").dropDuplicates(COLUMNS)
+    if hub_salts is None:
+        if heavy is None:
+            heavy = heavy_subjects(triples) if _source_bytes(triples) >= LOOK_FROM_BYTES else []
+        salt = F.when(F.col("s").isin(*heavy), F.pmod(F.xxhash64("p", "o"), F.lit(HEAVY_SALTS))).otherwise(0) if heavy else None
+    else:
+        salt = F.pmod(F.xxhash64("p", "o"), F.lit(hub_salts)) if hub_salts > 1 else None
+    if salt is None:
+        return triples.repartition("s").dropDuplicates(COLUMNS)
+    return triples.withColumn("_salt", salt).repartition("s", "_salt").dropDuplicates([*COLUMNS, "_salt"]).drop("_salt")
 
 
 def normalise(
@@ -65,7 +100,7 @@ def normalise(
     method: str = "auto",
     materialise: str | None = None,
     predicates: bool = False,
-    hub_salts: int = 1,
+    hub_salts: int | None = None,
 ) -> KnowledgeBase:
     """The knowledge base after reduction on equality; without axioms, its set of triples."""
     stated = F.col("p").isin(*kb.equality)
@@ -73,9 +108,13 @@ def normalise(
     if groups is None:
         pairs = stored(axioms(kb), "axioms")
         groups = stored(cliques(pairs, method), "cliques") if pairs.limit(1).count() else None
+    heavy = None
     if groups is not None:
+        if hub_salts is None:
+            by_subject = rewrite(facts, groups, [x for x in sides if x == "s"])
+            heavy = heavy_subjects(by_subject) if _source_bytes(facts) >= LOOK_FROM_BYTES else []
         facts = rewrite(facts, groups, sides, predicates=predicates)
-    facts = as_set(facts, hub_salts)
+    facts = as_set(facts, hub_salts, heavy)
     if materialise is not None:
         facts.write.mode("errorifexists").partitionBy("p").parquet(materialise)
         facts = facts.sparkSession.read.parquet(materialise).select(*COLUMNS)

@@ -697,6 +697,7 @@ add(
 for _name in ("tumbling", "sliding", "session", "dedup"):
     add(f"stream_{_name}_user", getattr(streams, f"{_name}_user"), getattr(streams, f"{_name.upper()}_SQL"))
 add("stream_bounds_user", streams.running_bounds_user, streams.BOUNDS_SQL)
+add("stream_late_rows_user", streams.late_rows_user, streams.LATE_ROWS_SQL)
 add("stream_late_axioms_user", streams.late_axioms_user, streams.LATE_SQL)
 add("stream_alerts_user", streams.alerts_user, streams.ALERTS_SQL)
 

@@ -39,10 +39,12 @@ SUPPLIER = Mapping(
     "supplier", "concat('supplier/', s_suppkey)", "Supplier", (link("inNation", "concat('nation/', s_nationkey)"),)
 )
 EQUAL_PARTS = Mapping(
-    "(SELECT p_partkey, lead(p_partkey) OVER (PARTITION BY p_name, p_brand, p_type ORDER BY p_partkey) AS next FROM {part})",
+    "(SELECT p.p_partkey, m.first_key FROM {part} p JOIN (SELECT p_name, p_brand, p_type, min(p_partkey) AS first_key FROM {part} "
+    "GROUP BY p_name, p_brand, p_type HAVING count(*) > 1) m ON p.p_name IS NOT DISTINCT FROM m.p_name "
+    "AND p.p_brand IS NOT DISTINCT FROM m.p_brand AND p.p_type IS NOT DISTINCT FROM m.p_type)",
     "concat('part/', p_partkey)",
     None,
-    (link(EQUALS, "CASE WHEN next IS NOT NULL THEN concat('part/', next) END"),),
+    (link(EQUALS, "CASE WHEN p_partkey <> first_key THEN concat('part/', first_key) END"),),
 )
 ORDER = Mapping(
     "orders",
@@ -135,11 +137,13 @@ LABEL = Mapping(
     (literal("quality", "quality", "long"), literal("toxic", "toxic", "long")),
 )
 EQUAL_DOCUMENTS = Mapping(
-    "(SELECT doc_id, lead(doc_id) OVER (PARTITION BY sha2(text, 256) ORDER BY doc_id) AS next FROM {documents})",
+    "(SELECT d.doc_id, m.first_id FROM (SELECT doc_id, sha2(text, 256) AS h FROM {documents}) d "
+    "JOIN (SELECT sha2(text, 256) AS h, min(doc_id) AS first_id FROM {documents} GROUP BY 1 HAVING count(*) > 1) m "
+    "ON d.h IS NOT DISTINCT FROM m.h)",
     "concat('document/', doc_id)",
     None,
-    (link(EQUALS, "CASE WHEN next IS NOT NULL THEN concat('document/', next) END"),),
-    duck_rows="(SELECT doc_id, lead(doc_id) OVER (PARTITION BY text ORDER BY doc_id) AS next FROM documents)",
+    (link(EQUALS, "CASE WHEN doc_id <> first_id THEN concat('document/', first_id) END"),),
+    duck_rows="(SELECT doc_id, min(doc_id) OVER (PARTITION BY text) AS first_id FROM documents)",
 )
 DOCUMENT_LINES = Mapping(
     "documents",

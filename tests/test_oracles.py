@@ -11,7 +11,7 @@ from propbounds.sources.catalog import TABLES
 SF = "/root/testdata/sf0.001"
 NAMES = [
     "stream_tumbling_user", "stream_sliding_user", "stream_session_user", "stream_dedup_user", "stream_bounds_user",
-    "stream_alerts_user", "stream_late_axioms_user", "mine_all", "unqualified_commerce", "outlier_hampel_order",
+    "stream_alerts_user", "stream_late_axioms_user", "stream_late_rows_user", "mine_part", "mine_all", "unqualified_commerce", "outlier_hampel_order",
     "cliques_recursive_part", "asof_bounds_order", "udaf_hampel_customer", "set_total_part", "ab_domain_part",
 ]
 
