@@ -43,6 +43,25 @@ def test_clique_shapes(spark, method, shape):
     assert dict(rows(equality.cliques(edges_of(spark, flipped), method))) == components(pairs)
 
 
+@pytest.mark.parametrize("shape", ["hub_first", "hub_last", "chain", "cycle", "dense", "random", "none"])
+def test_recursive_statements_end_on_any_shape(spark, shape):
+    rng = random.Random(7)
+    pairs = {
+        "hub_first": [("a", f"n{i}") for i in range(1200)],  # 1.4 million paths: more rows than the session's guard allows
+        "hub_last": [("z", f"n{i}") for i in range(1200)],
+        "chain": [(f"n{i:03}", f"n{i + 1:03}") for i in range(104)],  # deeper than the session's guard allows
+        "cycle": [(f"n{i * 7 % 15}", f"n{(i + 1) * 7 % 15}") for i in range(15)],
+        "dense": [(f"n{i}", f"n{k}") for i in range(14) for k in range(i)],
+        "random": [(f"n{rng.randrange(80)}", f"n{rng.randrange(80)}") for _ in range(120)],
+        "none": [],
+    }[shape]
+    guard = spark.conf.get("spark.sql.cteRecursionRowLimit")
+    found = rows(equality.cliques(edges_of(spark, pairs), "recursive"))
+    assert len(found) == len(dict(found))
+    assert dict(found) == components(pairs)
+    assert spark.conf.get("spark.sql.cteRecursionRowLimit") == guard
+
+
 def test_cascade_misses_a_member_of_another_clique(spark):
     pairs = [("a", "c"), ("b", "c")]
     literal = rows(equality.cliques(edges_of(spark, pairs), "cascade_literal"))
