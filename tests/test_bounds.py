@@ -180,3 +180,14 @@ def test_no_filter_is_the_hull_without_statistics(spark):
     kb = values_kb(spark, {"p": [1] * 20 + [50]})
     row = B.mine(kb, "T", outliers=outliers.NoFilter()).first()
     assert (row["lower"], row["upper"], row["inliers"], row["lo"], row["rule"]) == (1, 50, 21, None, "none")
+
+
+def test_nested_statement_merges_linked_trees_and_large_cliques(spark):
+    kb = kb_of(
+        spark,
+        [(f"e{i}", "type", "T") for i in range(1100)] + [(f"e{i}", "p", f"v{i % 3}") for i in range(1100)]
+        + [(f"e{i}", "equals", "e0") for i in range(1, 1100)]  # more paths than the session's guard allows
+        + [("v0", "equals", "w1"), ("w1", "equals", "w0"), ("w0", "equals", "v1")],  # two trees, linked
+    )
+    g, _ = B.prepared(kb)
+    assert rows(mine_nested(kb, "T")) == rows(cardinality.count_values(g, "T")) == [("T", "p", "e0", 2)]
