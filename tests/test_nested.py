@@ -14,3 +14,9 @@ def test_bounds_of_a_large_clique(spark):
     kb = kb_of(spark, EQUAL + [(x, "type", "Part") for x in PARTS] + [(x, "size", str(i % 4), "literal") for i, x in enumerate(PARTS)])
     take = ("type", "properties", "lower", "upper", "support")
     assert rows(mine_nested_bounds(kb, "Part").select(*take)) == rows(B.mine(kb, "Part").select(*take)) == [("Part", ["size"], 4, 4, 1)]
+
+
+def test_values_in_a_large_clique(spark):
+    kb = kb_of(spark, EQUAL + [("order/1", "type", "Order"), ("order/2", "type", "Order")]
+               + [("order/1", "hasPart", x) for x in PARTS] + [("order/2", "hasPart", x) for x in ("part/7", "part/9", "part/x")])
+    assert rows(nested_query(kb, "hasPart", "Order")) == [("order/1", 1), ("order/2", 2)]
