@@ -20,3 +20,9 @@ def test_values_in_a_large_clique(spark):
     kb = kb_of(spark, EQUAL + [("order/1", "type", "Order"), ("order/2", "type", "Order")]
                + [("order/1", "hasPart", x) for x in PARTS] + [("order/2", "hasPart", x) for x in ("part/7", "part/9", "part/x")])
     assert rows(nested_query(kb, "hasPart", "Order")) == [("order/1", 1), ("order/2", 2)]
+
+
+def test_subjects_in_a_large_clique(spark):
+    kb = kb_of(spark, EQUAL + [(x, "type", "Part") for x in PARTS] + [(x, "suppliedBy", f"supplier/{i % 5}") for i, x in enumerate(PARTS)])
+    counted = count_values(B.prepared(kb)[0], "Part").select("entity", "v")
+    assert rows(nested_query(kb, "suppliedBy", "Part")) == rows(counted) == [("part/0", 5)]
