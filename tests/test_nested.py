@@ -26,3 +26,22 @@ def test_subjects_in_a_large_clique(spark):
     kb = kb_of(spark, EQUAL + [(x, "type", "Part") for x in PARTS] + [(x, "suppliedBy", f"supplier/{i % 5}") for i, x in enumerate(PARTS)])
     counted = count_values(B.prepared(kb)[0], "Part").select("entity", "v")
     assert rows(nested_query(kb, "suppliedBy", "Part")) == rows(counted) == [("part/0", 5)]
+
+
+def counted_rows(spark, kb):
+    """The base with an accumulator of the rows that are taken from its triples."""
+    taken = spark.sparkContext.accumulator(0)
+
+    def passed(batches):
+        for batch in batches:
+            taken.add(len(batch))
+            yield batch
+
+    return kb.with_triples(kb.triples.mapInPandas(passed, kb.triples.schema)), taken
+
+
+def test_subjects_are_read_once(spark):
+    triples = [("part/1", "equals", "part/0")] + [(x, "type", "Part") for x in PARTS[:2]] + [(x, "suppliedBy", "supplier/1") for x in PARTS[:2]]
+    kb, taken = counted_rows(spark, kb_of(spark, triples))
+    assert rows(nested_query(kb, "suppliedBy", "Part")) == [("part/0", 1)]
+    assert taken.value == len(triples)
