@@ -45,3 +45,10 @@ def test_subjects_are_read_once(spark):
     kb, taken = counted_rows(spark, kb_of(spark, triples))
     assert rows(nested_query(kb, "suppliedBy", "Part")) == [("part/0", 1)]
     assert taken.value == len(triples)
+
+
+def test_values_are_read_once(spark):
+    triples = [("part/1", "equals", "part/0"), ("order/1", "type", "Order")] + [("order/1", "hasPart", x) for x in PARTS[:2]]
+    kb, taken = counted_rows(spark, kb_of(spark, triples))
+    assert rows(nested_query(kb, "hasPart", "Order")) == [("order/1", 1)]
+    assert taken.value == len(triples)
